@@ -115,8 +115,8 @@ class Encoder:
             across = pair.get((a, b))
             if across is not None and (rank[across], 1) < limit:
                 return False
-            # At equal rank the left merge was done first, as it stands further left.
-            if (rank[a], 0) > (rank[b], -1):
+            # At equal rank the right merge was done last, as it stands further right.
+            if rank[a] > rank[b]:
                 limit, a = (rank[a], 1), parts[a][1]
             elif rank[b] >= 0:
                 limit, b = (rank[b], 2), parts[b][0]

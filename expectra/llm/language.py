@@ -117,7 +117,7 @@ def _predict(model: Centroids, reject: float):
 
 
 #: Cosine under which a text is no known language.
-REJECT = 0.15
+REJECT = 0.1
 
 
 def identify(docs: DataFrame, model: Centroids | None = None, reject: float = REJECT) -> DataFrame:
