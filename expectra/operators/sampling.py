@@ -1,0 +1,112 @@
+"""Approximate evaluators: random walks over join indexes with the scaled-inverse estimate, and bundles of sampled worlds.
+
+A walk starts at a uniform row of the first table and goes on to a uniform partner in each next table; its draw
+probability is the product of the choices'. Dead ends and rejected rows count as zero. Walks are made in batches of
+the size asked for, so what is broadcast is the walks, never a table; all random numbers are hashes of (seed, walk, step),
+so a lost task repeats its draws.
+"""
+
+from __future__ import annotations
+
+from dataclasses import dataclass
+from functools import reduce
+from statistics import NormalDist
+
+from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import functions as F
+
+from ..functions.prob import hash52
+from .model import UncertainFrame
+
+MAX_BATCH = 1 << 20
+
+
+@dataclass(frozen=True)
+class Step:
+    """One table of a walk: its frame, the column it is entered by, and the column of the walk so far that gives it."""
+
+    frame: UncertainFrame
+    enter: str | None
+    via: str | None
+    order: str
+
+
+def join_index(df: DataFrame, key: list[str], order: str) -> DataFrame:
+    """The rows with their position among the rows of their key, and that key's number of rows."""
+    w = Window.partitionBy(*key)
+    return df.withColumn("__pos", F.row_number().over(w.orderBy(order))).withColumn("__d", F.count(F.lit(1)).over(w))
+
+
+def start_index(df: DataFrame, order: str) -> tuple[DataFrame, int]:
+    """Rows numbered from 1 without a single-task window: range partitions are counted, then numbered inside."""
+    part = df.repartitionByRange(order).sortWithinPartitions(order).withColumn("__part", F.spark_partition_id())
+    ranked = part.withColumn("__r", F.row_number().over(Window.partitionBy("__part").orderBy(order)))
+    sizes = dict(ranked.groupBy("__part").count().collect())  # one row per partition
+    at, offsets = 0, []
+    for k in sorted(sizes):
+        offsets += [F.lit(k), F.lit(at)]
+        at += sizes[k]
+    if not offsets:
+        return ranked.withColumn("__pos", F.col("__r")), 0
+    return ranked.withColumn("__pos", F.col("__r") + F.create_map(*offsets)[F.col("__part")]), at
+
+
+def draw(seed: int, step: int, d: Column) -> Column:
+    return F.lit(1) + F.pmod(hash52(F.concat_ws(":", F.lit(str(seed)), F.col("walk_id").cast("string"), F.lit(str(step)))), d)
+
+
+def walks(steps: list[Step], n: int, seed: int, first: int = 0) -> DataFrame:
+    """(walk_id, columns of all tables, draw_prob, ok): dead ends keep nulls and ok = false."""
+    if n > MAX_BATCH:
+        raise ValueError(f"at most {MAX_BATCH} walks a batch")
+    spark = steps[0].frame.df.sparkSession
+    rows, total = start_index(steps[0].frame.df, steps[0].order)
+    out = spark.range(first, first + n).withColumnRenamed("id", "walk_id")
+    if not total:
+        return out.withColumn("draw_prob", F.lit(1.0)).withColumn("ok", F.lit(False))
+    out = out.withColumn("__want", draw(seed, 0, F.lit(total)))
+    keep = steps[0].frame.df.columns
+    out = rows.select("__pos", *keep).join(F.broadcast(out), F.col("__pos") == F.col("__want")).select("walk_id", *keep, F.lit(1.0 / total).alias("draw_prob"), F.lit(True).alias("ok"))
+    for i, s in enumerate(steps[1:], 1):
+        cols = s.frame.df.columns
+        ix = join_index(s.frame.df, [s.enter], s.order)
+        fan = s.frame.df.groupBy(F.col(s.enter).alias("__k")).agg(F.count(F.lit(1)).alias("__n"))
+        # The walks are the bounded side: partners are found by joins that keep every walk.
+        want = out.join(fan, F.col(s.via) == F.col("__k"), "left").withColumn("__want", F.when(F.col("__n") > 0, draw(seed, i, F.col("__n"))))
+        hit = want.join(ix.select("__pos", *cols), (F.col("__k") == F.col(s.enter)) & (F.col("__want") == F.col("__pos")), "left")
+        out = hit.select(*[c for c in out.columns if c not in ("draw_prob", "ok")], *cols, (F.col("draw_prob") / F.coalesce("__n", F.lit(1))).alias("draw_prob"), (F.col("ok") & F.col("__n").isNotNull()).alias("ok"))
+    return out
+
+
+def scaled_inverse(samples: DataFrame, monomial: Column, n: int, by: list[str], confidence: float = 0.97) -> DataFrame:
+    """Mean over all n draws of monomial/draw_prob per answer, with its standard error and normal interval."""
+    z = NormalDist().inv_cdf(0.5 + confidence / 2)
+    x = F.when(F.col("ok"), monomial / F.col("draw_prob")).otherwise(0.0)
+    g = samples.where("ok").groupBy(*by).agg(F.sum(x).alias("sx"), F.sum(x * x).alias("sxx"), F.count(F.lit(1)).alias("hits"))
+    mean = F.col("sx") / n
+    se = F.sqrt(F.greatest(F.col("sxx") / n - mean * mean, F.lit(0.0)) / max(n - 1, 1))
+    return g.select(*by, mean.alias("em_hat"), se.alias("se"), (mean - z * se).alias("lo"), (mean + z * se).alias("hi"), F.lit(n).cast("long").alias("s"), "hits")
+
+
+def lineage_of(steps: list[Step]) -> UncertainFrame:
+    return UncertainFrame(steps[0].frame.df, reduce(lambda a, b: a + b, (s.frame.lineage for s in steps)))
+
+
+def bundle_expectation(uf: UncertainFrame, by: list[str], n_worlds: int, seed: int) -> DataFrame:
+    """Mean count over sampled worlds. A row carries one bit per world and table (a hash of variable and world, so a
+    repeated variable has equal bits); joined rows are present where all bits are set."""
+
+    def present(b, w):
+        u = hash52(F.concat_ws(":", F.lit(f"{seed}:{b.relation}"), F.col(b.v).cast("string"), w.cast("string"))) / F.lit(float(1 << 52))
+        return F.col(b.v).isNull() | (u < F.col(b.p))
+
+    every = F.transform(F.sequence(F.lit(0), F.lit(n_worlds - 1)), lambda w: reduce(lambda x, y: x & y, [present(b, w) for b in uf.lineage]).cast("int"))
+    count = F.aggregate(every, F.lit(0), lambda a, b: a + b)
+    return uf.df.groupBy(*by).agg((F.sum(count) / n_worlds).alias("em_hat"))
+
+
+def sample_size(eps: float, failure: float, tight: bool = False) -> int:
+    """Uniform draws for a relative half-width eps of the monomial count, but for a chance of ``failure``."""
+    from math import ceil, log
+
+    return ceil(log(2 / failure) / (2 * eps * eps)) if tight else ceil(2 * log(2 / failure) / (eps * eps))
