@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import bpe, common, decontam, language, quality, sharding, simhash, tokenfiles, toxicity, webtext
+from . import bpe, common, decontam, language, maxent, quality, sharding, simhash, tokenfiles, toxicity, webtext
 
 
 def _t(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -16,6 +16,10 @@ def op1_decontamination(spark, d):
     return decontam.contamination_digest(decontam.find_contamination(_t(spark, d, "documents"), _t(spark, d, "benchmark")))
 
 
+def op2_maxent(spark, d):
+    return maxent.score(_t(spark, d, "documents"))
+
+
 def op3_tokenfiles(spark, d):
     return tokenfiles.round_trip(_t(spark, d, "documents"))
 
@@ -48,5 +52,5 @@ def op10_language(spark, d):
     return language.identify(_t(spark, d, "documents"))
 
 
-QUERIES = {f.__name__: f for f in (op1_decontamination, op3_tokenfiles, op7_webtext, op4_simhash, op5_bpe, op6_quality, op8_sharding, op9_toxicity, op10_language)}
+QUERIES = {f.__name__: f for f in (op1_decontamination, op2_maxent, op3_tokenfiles, op7_webtext, op4_simhash, op5_bpe, op6_quality, op8_sharding, op9_toxicity, op10_language)}
 SQL: dict[str, str] = {}
