@@ -79,5 +79,6 @@ def annotate(df: DataFrame, relation: str, key: list[str], alias: str | None = N
     base = Base(alias or relation, relation)
     text = P.key_text(df, key)
     p = {"grid": lambda: P.grid(seed, relation, text), "uniform": lambda: P.uniform(seed, relation, text), "constant": lambda: F.lit(float(column)), "column": lambda: F.col(column).cast("double")}[mode]()
-    v = F.col(key[0]).cast("bigint") if len(key) == 1 else text
+    number = len(key) == 1 and dict(df.dtypes)[key[0]] in ("tinyint", "smallint", "int", "bigint")
+    v = F.col(key[0]).cast("bigint") if number else text
     return UncertainFrame(df.select("*", v.alias(base.v), p.alias(base.p)), (base,))

@@ -6,6 +6,7 @@ from functools import partial
 
 from ..operators import exact, sampling
 from ..sources.tables import KEYS
+from . import more
 from . import workloads as W
 
 
@@ -71,3 +72,5 @@ _e = (
     f"e as (select u, w, {_v('u || chr(124) || w', 'edge')} x, {_v('u')} p, {_v('w')} q from (select distinct least(k, n) u, greatest(k, n) w from raw where n is not null)) "
 )
 SQL["graph_chain_k1"] = _e + "select sum(x * p * q) as em from e"
+QUERIES |= more.QUERIES
+SQL |= more.sql(SQL, _p, _v)
