@@ -84,7 +84,7 @@ class Neighbours:
         found = Counter(w for w in words_of(raw) if w in self.at)
         key = tuple(sorted(found.items()))
         if key not in self.memo:
-            if len(self.memo) > 100_000:
+            if len(self.memo) > 10_000:
                 self.memo.clear()
             v = self.vector(found)
             if not v or not len(self.labels):
