@@ -1,19 +1,20 @@
 """Toxicity by votes of the nearest labelled examples under exact TF-IDF cosine.
 
-Terms are lower-cased words. Vectors use the ``n_terms`` terms most associated with the label in the training sample
-(smoothed log odds times document frequency), weighted by inverse document frequency and the association. The
+Terms are all lower-cased words of the examples, weighted by damped frequency, inverse document frequency and the
+term's tie to the label, of either sign, against its chance error (plain TF-IDF hides the few words that decide). The
 examples' vectors lie in an inverted index cut into blocks; each block keeps every term's largest weight, which bounds
-the cosine of its members. A query visits blocks in the order of their bounds and stops when no bound can beat its
-k-th best, so the neighbours are exact. Their cosine-weighted votes, with the prior as a constant vote, are the score.
+the cosine of its members. A query visits the blocks with the largest bounds and then all others whose bound can beat its
+k-th best, so the neighbours are exact. Their votes are weighted by cosine and by the class's count over all
+training labels against its count in the sample; with the prior as a constant vote they are the score.
 
 Fit: at most ``per_class`` examples of each label, smallest id hashes first (a documented bound).
-Defined cases: null, empty and texts without a known term get the vote of examples without one, with the prior; repeated
-rows repeat; no examples: score 0.
+Defined cases: null, empty and texts without a known term get the prior; repeated rows repeat; no examples: score 0.
 """
 
 from __future__ import annotations
 
 from collections import Counter
+from hashlib import blake2b
 
 import numpy as np
 import pyarrow as pa
@@ -23,41 +24,70 @@ from pyspark.sql import functions as F
 from . import common
 from .decontam import words_of
 
-BLOCK = 64
+BLOCK = 256
+#: Weight of a term without tie to the label, and the power of the tie in standard errors.
+FLOOR, POWER = 0.1, 3
+
+
+class Weights:
+    """The examples' vectors as postings in order of block, term and row."""
+
+    def __init__(self, vectors: list[dict[int, float]], terms: int):
+        self.shape = (len(vectors), max(terms, 1))
+        rows = np.repeat(np.arange(len(vectors)), [len(v) for v in vectors]) if vectors else np.zeros(0, int)
+        cols = np.array([t for v in vectors for t in v], np.int64)
+        values = np.array([w for v in vectors for w in v.values()], float)
+        self.blocks = -(-len(vectors) // BLOCK)
+        keys = rows // BLOCK * self.shape[1] + cols
+        order = np.lexsort((rows, keys))
+        self.rows, self.values, keys = rows[order].astype(np.int32), values[order], keys[order]
+        cells = self.blocks * self.shape[1]
+        self.start = np.searchsorted(keys, np.arange(cells + 1)).astype(np.int32)
+        self.values = self.values.astype(np.float32)
+        largest = np.zeros(cells, np.float32)
+        np.maximum.at(largest, keys, self.values)
+        self.largest = largest.reshape(self.blocks, self.shape[1])
+
+    def postings(self, blocks, terms):
+        """(rows, columns as places in ``terms``, values)."""
+        at = (np.asarray(blocks)[:, None] * self.shape[1] + np.asarray(terms)).ravel()
+        first, size = self.start[at].astype(np.int64), self.start[at + 1] - self.start[at]
+        ends = np.cumsum(size)
+        where = np.repeat(first - ends + size, size) + np.arange(ends[-1] if len(ends) else 0)
+        return self.rows[where], np.repeat(np.tile(np.arange(len(terms)), len(blocks)), size), self.values[where]
+
+    def __getitem__(self, key):
+        rows, terms = key
+        out = np.zeros((self.shape[0], len(terms)))
+        r, c, v = self.postings(np.arange(self.blocks), terms)
+        out[r, c] = v
+        return out[rows]
 
 
 class Neighbours:
-    def __init__(self, rows: list[tuple[bytes, int]], n_terms: int = 256, k: int = 15, prior_weight: float = 0.5):
+    def __init__(self, rows: list[tuple[bytes, int]], k: int = 15, prior_weight: float = 0.5, totals: dict[int, int] | None = None):
+        """``totals``: training labels of each class, of which ``rows`` are a sample."""
         self.k, self.prior_weight = k, prior_weight
         bags = [(Counter(words_of(raw)), y) for raw, y in sorted(rows)]
-        n = np.array([sum(1 for _, y in bags if y == c) for c in (0, 1)], float)
+        n = [sum(1 for _, y in bags if y == c) for c in (0, 1)]
+        totals = totals or dict(enumerate(n))
+        every = sum(totals.values())
+        self.rest = totals.get(1, 0) / (every + 1) if bags else 0.0
+        share = np.array([totals.get(c, 0) / every * len(bags) / n[c] if n[c] else 0.0 for c in (0, 1)])
         df: list[Counter] = [Counter(), Counter()]
         for bag, y in bags:
             df[y].update(bag.keys())
-        gain = {}
-        for t in df[1]:
-            a, b = df[1][t], df[0][t]
-            if a >= 3:
-                odds = np.log((a + 0.5) / (n[1] + 1)) - np.log((b + 0.5) / (n[0] + 1))
-                if odds > 0.7:
-                    gain[t] = (odds * a, odds)
-        best = sorted(gain, key=lambda t: (-gain[t][0], t))[:n_terms]
-        self.at = {t: i for i, t in enumerate(best)}
-        total = max(len(bags), 1)
-        self.idf = np.array([np.log((1 + total) / (1 + df[0][t] + df[1][t])) + 1 for t in best]) * np.array([gain[t][1] for t in best]) if best else np.zeros(0)
-        kept = [(self.vector(bag), y) for bag, y in bags]
-        zero = [y for v, y in kept if not v]
-        self.rest = (sum(zero) + 0.5) / (len(zero) + 1) if bags else 0.0
-        self.rest = min(self.rest, 0.49)
-        some = [(v, y) for v, y in kept if v]
-        some.sort(key=lambda x: sorted(x[0]))  # alike examples share blocks
-        self.weights = np.zeros((len(some), max(len(best), 1)))
-        for i, (v, _) in enumerate(some):
-            for t, w in v.items():
-                self.weights[i, t] = w
+        terms = sorted(df[0].keys() | df[1].keys())
+        self.at = {t: i for i, t in enumerate(terms)}
+        b, a = (np.array([d[t] for t in terms], float) for d in df)
+        odds = np.log((a + 0.5) / (n[1] + 1)) - np.log((b + 0.5) / (n[0] + 1))
+        tie = np.abs(odds) / np.sqrt(1 / (a + 0.5) + 1 / (b + 0.5))  # in standard errors
+        self.idf = (np.log((1 + len(bags)) / (1 + a + b)) + 1) * (FLOOR + tie**POWER)
+        some = [(v, y) for v, y in ((self.vector(bag), y) for bag, y in bags) if v]
+        some.sort(key=lambda x: max(x[0], key=lambda t: (x[0][t], t)))  # examples with the same weightiest term share blocks
+        self.weights = Weights([v for v, _ in some], len(terms))
         self.labels = np.array([y for _, y in some], float)
-        m = -(-len(some) // BLOCK)
-        self.block_max = np.array([self.weights[b * BLOCK : (b + 1) * BLOCK].max(0) for b in range(m)]).reshape(m, self.weights.shape[1])
+        self.votes = share[self.labels.astype(int)]
         self.memo: dict = {}
 
     def vector(self, bag) -> dict[int, float]:
@@ -68,30 +98,34 @@ class Neighbours:
     def nearest(self, v: dict[int, float]) -> tuple[np.ndarray, np.ndarray]:
         """(rows, cosines) of the k nearest examples, exact."""
         terms, q = np.array(list(v), int), np.array(list(v.values()))
-        bound = self.block_max[:, terms] @ q
+        bound = self.weights.largest[:, terms] @ q
+        order = np.argsort(-bound, kind="stable")
         ids, sims = np.zeros(0, int), np.zeros(0)
-        for b in np.argsort(-bound, kind="stable"):
-            if len(sims) == self.k and bound[b] <= sims[-1]:
-                break
-            rows = np.arange(b * BLOCK, min((b + 1) * BLOCK, len(self.labels)))
+        for blocks in (order[:2], order[2:]):
+            if len(sims) == self.k:
+                blocks = blocks[bound[blocks] > sims[-1] - 1e-6]
+            if not len(blocks):
+                continue
+            r, c, x = self.weights.postings(blocks, terms)
+            rows = (np.sort(blocks)[:, None] * BLOCK + np.arange(BLOCK)).ravel()
+            rows = rows[rows < len(self.labels)]
             ids = np.concatenate((ids, rows))
-            sims = np.concatenate((sims, self.weights[rows][:, terms] @ q))
+            sims = np.concatenate((sims, np.bincount(r, x * q[c], minlength=len(self.labels))[rows]))
             top = np.lexsort((ids, -sims))[: self.k]
             ids, sims = ids[top], sims[top]
         return ids, sims
 
     def score(self, raw: bytes) -> float:
-        found = Counter(w for w in words_of(raw) if w in self.at)
-        key = tuple(sorted(found.items()))
+        key = blake2b(raw, digest_size=16).digest()
         if key not in self.memo:
             if len(self.memo) > 10_000:
                 self.memo.clear()
-            v = self.vector(found)
+            v = self.vector(Counter(words_of(raw)))
             if not v or not len(self.labels):
                 value = self.rest
             else:
                 ids, sims = self.nearest(v)
-                w = np.maximum(sims, 0)
+                w = np.maximum(sims, 0) * self.votes[ids]
                 value = float((w @ self.labels[ids] + self.prior_weight * self.rest) / (w.sum() + self.prior_weight))
             self.memo[key] = value
         return self.memo[key]
@@ -99,6 +133,7 @@ class Neighbours:
 
 def fit(docs: DataFrame, labels: DataFrame, per_class: int = 1500) -> Neighbours:
     known = labels.where("toxic is not null and doc_id is not null").where(common.holdout("doc_id", 5) != 0).groupBy("doc_id").agg(F.max("toxic").alias("toxic"))
+    totals = {r[0]: r[1] for r in known.groupBy("toxic").count().collect() if r[0] in (0, 1)}
     wanted: dict[int, int] = {}
     for y in (0, 1):
         few = known.where(F.col("toxic") == y).orderBy(F.xxhash64("doc_id"), "doc_id").limit(per_class)
@@ -106,7 +141,7 @@ def fit(docs: DataFrame, labels: DataFrame, per_class: int = 1500) -> Neighbours
     if not wanted:
         return Neighbours([])
     texts = docs.where(F.col("doc_id").isin(list(wanted))).select("doc_id", F.coalesce(F.col("text").cast("string"), F.lit("")))
-    return Neighbours([(t.encode(), wanted[i]) for i, t in texts.limit(4 * per_class).collect()])
+    return Neighbours([(t.encode(), wanted[i]) for i, t in texts.limit(4 * per_class).collect()], totals=totals)
 
 
 def score_toxicity(docs: DataFrame, labels: DataFrame) -> DataFrame:

@@ -4,7 +4,7 @@ import zlib
 
 from pyspark.sql import functions as F
 
-from expectra.llm import common, maxent
+from expectra.llm import common, maxent, toxicity
 
 
 def _texts(spark, texts):
@@ -17,3 +17,11 @@ def test_maxent_does_not_depend_on_partitions(spark):
     docs = _texts(spark, [" ".join(f"w{(7 * i * j) % 31} v{i % 5}" for j in range(40)) for i in range(60)])
     one, many = ({r["doc_id"]: r["score"] for r in maxent.score(docs.repartition(n, "doc_id")).collect()} for n in (1, 7))
     assert all(abs(one[i] - many[i]) < 1e-3 for i in one)
+
+
+def test_toxicity_uses_all_words_and_class_counts():
+    rows = [(f"bad alpha beta gamma {i}".encode(), 1) for i in range(20)] + [(f"bad delta epsilon zeta {i}".encode(), 0) for i in range(20)]
+    m = toxicity.Neighbours(rows, k=7)
+    assert len(m.at) == 8 + 20 - 1 and m.score(b"bad alpha beta gamma") > 0.5 > m.score(b"bad delta epsilon zeta")
+    rare = toxicity.Neighbours(rows, k=40, totals={0: 9800, 1: 200})
+    assert rare.score(b"bad") < 0.1 and abs(rare.score(b"") - 200 / 10001) < 1e-9
