@@ -1,10 +1,11 @@
 """The operators do the whole job: no result depends on a fixed size or on the partitions of the input."""
 
+import random
 import zlib
 
 from pyspark.sql import functions as F
 
-from expectra.llm import common, maxent, toxicity
+from expectra.llm import common, language, maxent, toxicity
 
 
 def _texts(spark, texts):
@@ -25,3 +26,14 @@ def test_toxicity_uses_all_words_and_class_counts():
     assert len(m.at) == 8 + 20 - 1 and m.score(b"bad alpha beta gamma") > 0.5 > m.score(b"bad delta epsilon zeta")
     rare = toxicity.Neighbours(rows, k=40, totals={0: 9800, 1: 200})
     assert rare.score(b"bad") < 0.1 and abs(rare.score(b"") - 200 / 10001) < 1e-9
+
+
+def test_language_rejects_long_texts_of_unknown_scripts():
+    rng = random.Random(5)
+    word = lambda lo, hi: "".join(chr(rng.randint(lo, hi)) for _ in range(rng.randint(3, 8)))
+    vocabulary = {lang: [word(97, 122) for _ in range(400)] for lang in "abcd"}
+    text = lambda lang, n: " ".join(rng.choices(vocabulary[lang], k=n))
+    model = language.train([(lang, text(lang, 30 + 10 * i)) for lang in vocabulary for i in range(40)])
+    for n in (20, 200, 1000):
+        assert all(model.predict(text(lang, n))[::2] == (lang, False) for lang in vocabulary)
+        assert all(model.predict(" ".join(word(*script) for _ in range(n)))[2] for script in ((0x430, 0x44F), (0x3B1, 0x3C9), (0x4E00, 0x9000), (97, 122)))
