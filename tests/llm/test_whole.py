@@ -37,3 +37,9 @@ def test_language_rejects_long_texts_of_unknown_scripts():
     for n in (20, 200, 1000):
         assert all(model.predict(text(lang, n))[::2] == (lang, False) for lang in vocabulary)
         assert all(model.predict(" ".join(word(*script) for _ in range(n)))[2] for script in ((0x430, 0x44F), (0x3B1, 0x3C9), (0x4E00, 0x9000), (97, 122)))
+
+
+def test_language_fits_all_languages(spark):
+    ids = [i for i in range(400) if zlib.crc32(str(i).encode()) % 3 != 1][:140]
+    docs = spark.createDataFrame([(i, f"words of a text number {i}", f"l{n % 70}") for n, i in enumerate(ids)], "doc_id long, text string, lang string")
+    assert set(language.fit(docs).langs) == {f"l{n}" for n in range(70)}
