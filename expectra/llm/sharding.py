@@ -18,6 +18,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 RING = 1 << 32
+BUCKETS = 1 << 12
 
 
 def ring(shards: int, virtual: int) -> list[tuple[int, int]]:
@@ -33,6 +34,12 @@ def ring(shards: int, virtual: int) -> list[tuple[int, int]]:
     return sorted(points.items())
 
 
+def buckets(arcs: list[tuple[int, int]]) -> tuple[list[int], int]:
+    """First point at or after the start of each of ``BUCKETS`` equally wide buckets, and the points of the fullest."""
+    first = [bisect_left(arcs, (b * (RING // BUCKETS), -1)) for b in range(BUCKETS)]
+    return first, max(y - x for x, y in zip(first, first[1:] + [len(arcs)]))
+
+
 def allot(arcs: list[tuple[int, int]], counts: dict[int, int], shards: int) -> list[tuple[int, int, int, int, int]]:
     """(arc, first rank, end rank, shard, first slot): arcs in order, overflow moves clockwise to shards with room."""
     total = sum(counts.values())
@@ -69,13 +76,14 @@ def assign_shards(docs: DataFrame, shards: int = 40, virtual: int = 64, id_col:
     text = F.coalesce(F.col(text_col).cast("string"), F.lit(""))
     points = F.array(*[F.lit(p).cast("long") for p, _ in arcs])
     h = F.pmod(F.xxhash64(F.col(id_col)), F.lit(RING))
-    # The ring is equally wide buckets that name the first point at or after them; the rest is a short search.
-    width = RING >> 12
-    first = F.array(*[F.lit(bisect_left(arcs, (b * width, -1))) for b in range(1 << 12)])
+    # The ring is equally wide buckets that name the first point at or after them; the rest is a search as long as the fullest.
+    width = RING // BUCKETS
+    starts, fullest = buckets(arcs)
+    first = F.array(*[F.lit(x) for x in starts])
     rows = docs.select(F.col(id_col), (F.octet_length(text) + 16).cast("long").alias("size"), F.crc32(text.cast("binary")).alias("text_crc32"), h.alias("__h"))
     start = F.get(first, F.floor(F.col("__h") / width).cast("int"))
-    ahead = F.filter(F.sequence(F.lit(0), F.lit(24)), lambda k: F.coalesce(F.get(points, F.col("__s") + k) >= F.col("__h"), F.lit(True)))
-    rows = rows.withColumn("__s", start).withColumn("__arc", F.pmod(F.col("__s") + F.get(ahead, F.lit(0)), F.lit(len(arcs)))).drop("__s")
+    ahead = F.filter(F.sequence(F.lit(0), F.lit(fullest)), lambda k: F.coalesce(F.get(points, F.col("__s") + k) >= F.col("__h"), F.lit(True)))
+    rows = rows.withColumn("__s", start).withColumn("__arc", F.pmod(F.col("__s") + F.coalesce(F.get(ahead, F.lit(0)), F.raise_error(F.lit("no ring point"))), F.lit(len(arcs)))).drop("__s")
     counts = {r[0]: r[1] for r in rows.groupBy("__arc").count().collect()}  # at most shards x virtual rows
     plan = spark.createDataFrame(allot(arcs, counts, shards), "__a int, lo long, hi long, shard int, slot0 long")
     from pyspark.sql import Window

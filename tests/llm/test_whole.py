@@ -5,7 +5,7 @@ import zlib
 
 from pyspark.sql import functions as F
 
-from expectra.llm import common, language, maxent, toxicity
+from expectra.llm import common, language, maxent, sharding, toxicity
 
 
 def _texts(spark, texts):
@@ -43,3 +43,12 @@ def test_language_fits_all_languages(spark):
     ids = [i for i in range(400) if zlib.crc32(str(i).encode()) % 3 != 1][:140]
     docs = spark.createDataFrame([(i, f"words of a text number {i}", f"l{n % 70}") for n, i in enumerate(ids)], "doc_id long, text string, lang string")
     assert set(language.fit(docs).langs) == {f"l{n}" for n in range(70)}
+
+
+def test_sharding_searches_the_fullest_bucket():
+    arcs = sharding.ring(1000, 64)
+    first, fullest = sharding.buckets(arcs)
+    assert fullest > 24 and sum(y - x for x, y in zip(first, first[1:] + [len(arcs)])) == len(arcs)
+    for p, _ in arcs:  # the last hash before or at each point is found within the look-ahead
+        start = first[p // (sharding.RING // sharding.BUCKETS)]
+        assert any(arcs[start + k][0] >= p for k in range(fullest + 1) if start + k < len(arcs))
