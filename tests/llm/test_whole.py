@@ -20,6 +20,18 @@ def test_maxent_does_not_depend_on_partitions(spark):
     assert all(abs(one[i] - many[i]) < 1e-3 for i in one)
 
 
+def test_maxent_learns_the_order_of_all_words(spark, monkeypatch):
+    monkeypatch.setattr(maxent, "HEAD", 1000)  # so that the later words are not even common
+    pairs = " ".join(f"x{i} y{i}" for i in range(1500))
+    same, other = "x900 y900", "x900 y1300"
+    docs = _texts(spark, [pairs] * 30)
+    asked = spark.createDataFrame([(i, t) for i, t in zip((x for x in range(10**6, 10**6 + 99) if zlib.crc32(str(x).encode()) % 10 == 0), (same, other))], docs.schema)
+    got = {r["doc_id"]: r["score"] for r in maxent.score(docs.unionByName(asked)).where(F.col("doc_id") >= 10**6).collect()}
+    first, second = (got[i] for i in sorted(got))
+    assert first > second + 0.1
+    assert maxent.Layout.of(0, 10**7).rows > maxent.Layout.of(0, 10**5).rows
+
+
 def test_toxicity_uses_all_words_and_class_counts():
     rows = [(f"bad alpha beta gamma {i}".encode(), 1) for i in range(20)] + [(f"bad delta epsilon zeta {i}".encode(), 0) for i in range(20)]
     m = toxicity.Neighbours(rows, k=7)
