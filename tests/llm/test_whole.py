@@ -29,7 +29,7 @@ def test_maxent_learns_the_order_of_all_words(spark, monkeypatch):
     got = {r["doc_id"]: r["score"] for r in maxent.score(docs.unionByName(asked)).where(F.col("doc_id") >= 10**6).collect()}
     first, second = (got[i] for i in sorted(got))
     assert first > second + 0.1
-    assert maxent.Layout.of(0, 10**7).rows > maxent.Layout.of(0, 10**5).rows
+    assert maxent.Layout.of(0, 10**7).bits > maxent.Layout.of(0, 10**4).bits
 
 
 def test_toxicity_uses_all_words_and_class_counts():
