@@ -169,11 +169,15 @@ class _Units(dict):
     def __init__(self, make, limit: int):
         super().__init__()
         self.make, self.limit = make, limit
+        self.older: dict[str, bytes] = {}  # what is still in use comes back from here
 
     def __missing__(self, unit: str) -> bytes:
         if len(self) >= self.limit:
+            self.older = dict(self)
             self.clear()
-        value = self.make(unit)
+        value = self.older.get(unit)
+        if value is None:
+            value = self.make(unit)
         if len(unit) <= 64:
             self[unit] = value
         return value
