@@ -46,7 +46,10 @@ STAGES = [("quality", quality_rules), ("language", language_id), ("simhash", sim
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-    docs = _table(spark, sf_dir, "documents")
+    """All stages over ``documents``; a stage's input is deleted once its output is written."""
+    docs, before = _table(spark, sf_dir, "documents"), None
     for name, stage in STAGES:
         docs = common.materialize(stage(spark, docs, sf_dir), f"pipeline-{name}")
+        common.discard(before)
+        before = docs
     return docs

@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import atexit
+import shutil
 import tempfile
 import uuid
 import zipfile
@@ -21,10 +22,13 @@ WORD_BYTES = bytes(
 
 
 def shared_root(spark: SparkSession) -> str:
-    """The folder that driver and executors share: spark.checkpoint.dir, or one of our own where it is unset."""
+    """The folder that driver and executors share: spark.checkpoint.dir. Only where driver and executors are one
+    process (local mode, as in tests) may it be unset; on a cluster that is an error."""
     root = spark.conf.get("spark.checkpoint.dir", None)
     if not root:
-        root = f"file:///tmp/checkpoints/{spark.sparkContext.applicationId}"
+        if not spark.sparkContext.master.startswith("local"):
+            raise ValueError("set spark.checkpoint.dir to a folder that driver and executors share")
+        root = f"file://{tempfile.gettempdir()}/checkpoints/{spark.sparkContext.applicationId}"
     return root.rstrip("/")
 
 
@@ -34,7 +38,9 @@ def ship(spark: SparkSession) -> None:
     if any(str(f).endswith("expectra_workers.zip") for f in sc.listFiles):
         return
     root = Path(__file__).resolve().parents[1]
-    target = Path(tempfile.mkdtemp()) / "expectra_workers.zip"
+    folder = tempfile.mkdtemp()
+    atexit.register(shutil.rmtree, folder, True)
+    target = Path(folder) / "expectra_workers.zip"
     with zipfile.ZipFile(target, "w", zipfile.ZIP_DEFLATED) as z:
         for f in sorted(root.rglob("*.py")):
             z.write(f, f.relative_to(root.parent).as_posix())
@@ -65,6 +71,15 @@ def materialize(df: DataFrame, tag: str) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
+def discard(*frames: DataFrame | None) -> None:
+    """Deletes tables that ``materialize`` wrote, once nothing reads them any more."""
+    for df in frames:
+        if df is not None:
+            folders = {f.rsplit("/", 1)[0] for f in df.inputFiles()}
+            if len(folders) == 1:
+                _delete(df.sparkSession, folders.pop())
+
+
 def holdout(id_col: str, modulus: int) -> Column:
     """crc32 of the id written as text, modulo ``modulus``."""
     return F.crc32(F.col(id_col).cast("string").cast("binary")) % F.lit(modulus)

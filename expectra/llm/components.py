@@ -11,7 +11,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import materialize
+from .common import discard, materialize
 
 
 def connected_components(edges: DataFrame, src: str = "src", dst: str = "dst", max_rounds: int = 60) -> DataFrame:
@@ -32,18 +32,22 @@ def connected_components(edges: DataFrame, src: str = "src", dst: str = "dst", m
             jumped = materialize(
                 parent.join(nxt, "up", "left").select("node", F.coalesce("up2", "up").alias("up"), F.col("up2").isNotNull().alias("moved")), "cc-jump"
             )
+            discard(parent)
             parent = jumped.select("node", "up")
             if not jumped.where("moved").limit(1).count():
                 break
         pa_, pb = parent.select(F.col("node").alias("a"), F.col("up").alias("ra")), parent.select(F.col("node").alias("b"), F.col("up").alias("rb"))
         moved = live.join(pa_, "a", "left").join(pb, "b", "left").select(F.coalesce("ra", "a").alias("x"), F.coalesce("rb", "b").alias("y"))
-        live = materialize(moved.where("x <> y").select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b")).distinct(), "cc-edges")
+        before, live = live, materialize(moved.where("x <> y").select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b")).distinct(), "cc-edges")
+        discard(before)
         if known is None:
             known = parent
         else:
             step = parent.select(F.col("node").alias("up"), F.col("up").alias("top"))
             older = known.join(step, "up", "left").select("node", F.coalesce("top", "up").alias("up"))
-            known = materialize(older.unionByName(parent), "cc-known")
+            merged = materialize(older.unionByName(parent), "cc-known")
+            discard(known, parent)
+            known = merged
     if known is None:
         return live.select(F.col("a").alias("node"), F.col("b").alias("component"))
     roots = known.select(F.col("up").alias("node"), F.col("up")).distinct()

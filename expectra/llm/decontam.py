@@ -184,22 +184,33 @@ def contamination_digest(found: DataFrame, id_col: str = "doc_id") -> DataFrame:
     )
 
 
-def drop_contaminated(docs: DataFrame, benchmark: DataFrame, **options) -> DataFrame:
-    """The documents in which no benchmark window occurs, with all their columns, in one narrow pass."""
-    spark = docs.sparkSession
-    text_col = options.get("text_col", "text")
-    window = options.get("window", 10)
-    limit = options.get("max_pattern_bytes", 32 << 20)
-    items = benchmark.select(F.col("item_id"), F.col("text").cast("string").alias("text")).where("item_id is not null and text is not null")
-    if not common.fits_driver(items, F.octet_length("text"), limit)[2]:
-        found = find_contamination(docs, benchmark, **options).where(F.size("spans") > 0)
-        return docs.join(found.select(options.get("id_col", "doc_id")).distinct(), options.get("id_col", "doc_id"), "left_anti")
-    rows = [(r[0], r[1].encode()) for r in items.collect()]
+def drop_contaminated(
+    docs: DataFrame, benchmark: DataFrame, window: int = 10, text_col: str = "text", item_col: str = "item_id", item_text: str = "text", max_pattern_bytes: int = 32 << 20
+) -> DataFrame:
+    """The documents in which no benchmark window occurs, with all their columns.
+
+    Rows are judged one by one and never joined, so ids may be null or repeat. One narrow pass while the benchmark's bytes
+    stay under ``max_pattern_bytes``; a larger one takes one pass for each block of items, over the rows that are left.
+    """
+    items = benchmark.select(F.col(item_col).alias("item"), F.col(item_text).cast("string").alias("text")).where("item is not null and text is not null")
+    _, total, small = common.fits_driver(items, F.octet_length("text"), max_pattern_bytes)
     at = docs.columns.index(text_col)
 
-    def keep(batches):
-        patterns = PatternSet(rows, window)
-        for batch in common.slices(batches):
-            yield batch.filter(pa.array([not patterns.find(words_of(raw))[0] for raw in common.as_bytes(batch.column(at))], pa.bool_()))
+    def keep(rows):
+        def run(batches):
+            patterns = PatternSet(rows, window)
+            for batch in common.slices(batches):
+                yield batch.filter(pa.array([not patterns.find(words_of(raw))[0] for raw in common.as_bytes(batch.column(at))], pa.bool_()))
 
-    return docs.mapInArrow(keep, docs.schema)
+        return run
+
+    blocks = 1 if small else -(-2 * total // max_pattern_bytes)
+    for b in range(blocks):
+        part = items if small else items.where(F.pmod(F.xxhash64(F.col("item")), F.lit(blocks)) == b)
+        left = docs.mapInArrow(keep([(r[0], r[1].encode()) for r in part.collect()]), docs.schema)  # about max_pattern_bytes
+        if small:
+            return left
+        before, docs = docs, common.materialize(left, "decontam-left")
+        if b:
+            common.discard(before)
+    return docs

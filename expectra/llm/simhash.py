@@ -256,16 +256,36 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     nodes = common.materialize(fps.groupBy("fp").agg(F.min(id_col).alias("rep")), "simhash-nodes")
     comp = connected_components(near_links(nodes, max_bits, **options))
     by_fp = nodes.join(comp, F.col("rep") == F.col("node"), "left").select("fp", F.coalesce("component", "rep").alias("component"))
-    return fps.join(by_fp, "fp").select(id_col, "fp", "component")
-
-
-def keep_one_per_group(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", **options) -> DataFrame:
-    """The documents whose id is their group's smallest; of rows that repeat an id, one stays."""
-    groups = near_duplicates(docs, id_col, text_col, **options)
-    kept = groups.where(F.col(id_col) == F.col("component")).groupBy(id_col).agg(F.count(F.lit(1)).alias("__n"))
-    kept = common.materialize(kept, "simhash-kept")
-    out = docs.join(kept.select(id_col), id_col).select(*docs.columns)
-    return out if kept.where("__n > 1").isEmpty() else out.dropDuplicates([id_col])
+    out = common.materialize(fps.join(by_fp, "fp").select(id_col, "fp", "component"), "simhash-groups")
+    common.discard(fps, nodes)
+    return out
+
+
+#: Ids of dropped rows that may go to every task: 4 million numbers, 32 MB.
+MAX_DROPPED = 1 << 22
+
+
+def keep_one_per_group(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", max_dropped: int = MAX_DROPPED, **options) -> DataFrame:
+    """The documents whose id is their group's smallest, with all their columns; of rows that repeat an id, one stays; rows
+    without an id stay.
+
+    Only ids are joined: those that go are broadcast while there are at most ``max_dropped`` of them, so the texts are not
+    shuffled. Beyond it, texts meet the ids by a shuffled join. Rows that share an id are set apart before one of them is chosen.
+    """
+    groups = near_duplicates(docs.where(F.col(id_col).isNotNull()), id_col, text_col, **options)
+    per = groups.groupBy(id_col).agg(F.min("component").alias("component"), F.count(F.lit(1)).alias("n"))
+    # An id with several texts may be in several groups; it stays if it is the smallest of one of them.
+    per = per.join(groups.where(F.col(id_col) == F.col("component")).select(F.col(id_col).alias("__first")).distinct(), F.col(id_col) == F.col("__first"), "left")
+    gone = common.materialize(per.where("__first is null or n > 1").select(id_col, (F.col("__first").isNull()).alias("drop")), "simhash-gone")
+    common.discard(groups)
+    drop, twice = gone.where("drop").select(id_col), gone.where("not drop").select(id_col)
+    few = gone.count() <= max_dropped
+    sent = lambda x: F.broadcast(x) if few else x
+    alone = docs.join(sent(gone.select(id_col)), id_col, "left_anti").select(*docs.columns)
+    if twice.isEmpty():
+        return alone if few else docs.join(drop, id_col, "left_anti").select(*docs.columns)
+    again = docs.join(sent(twice), id_col, "left_semi").dropDuplicates([id_col]).select(*docs.columns)
+    return alone.unionByName(again)
 
 
 def simhash_digest(groups: DataFrame, id_col: str = "doc_id") -> DataFrame:
