@@ -8,7 +8,7 @@ from pyspark.sql import SparkSession
 
 from expectra.plans import registry
 
-HEADLINE = ["count_u1", "em_u1", "eager_u1", "em_u2", "em_u3b", "em_t9", "em_t14", "em_t19", "em_selfjoin", "walk_col", "bundles10_u2", "graph_chain_k2"]
+HEADLINE = ["count_u1", "em_u1", "eager_u1", "em_u2", "em_u3b", "em_t9", "em_t14", "em_t19", "em_selfjoin", "pushed_u1", "walk_u1", "walk_u3b", "walk_t19", "walk_hard4", "anytime_u1", "bundles10_u1", "graph_chain_k2"]
 
 
 def main() -> None:

@@ -16,7 +16,7 @@ from pyspark.sql import functions as F
 
 from ..functions.prob import hash52
 from .model import UncertainFrame
-from .sampling import MAX_BATCH
+from .walk import MAX_BATCH
 
 #: Children of a sum gate are dealt to so many groups, each summed alone; a gate may have any number of children.
 GROUPS = 1024
@@ -49,6 +49,11 @@ def join(left: Node, right: Node, on: str) -> Node:
     return Node("product", both.drop("__l", "__r"), both.select("g", F.col("__l").alias("left"), F.col("__r").alias("right")), (left, right))
 
 
+def lookup(node: Node, certain: DataFrame, on: str) -> Node:
+    """A node's tuples with columns of a certain table of one row a tuple: gates stay as they are."""
+    return replace(node, df=node.df.join(certain, F.expr(on)))
+
+
 def project(node: Node, by: list[str], tag: str = "") -> Node:
     """Tuples that collapse to one answer become the children of its sum gate; ``tag`` tells projections of one circuit apart."""
     key = F.md5(F.concat(F.lit(f"{tag}+"), F.to_json(F.struct(*by, F.lit(len(by)).alias("__n")), {"ignoreNullFields": "false"})).cast("binary"))
@@ -66,7 +71,8 @@ def fold(node: Node, at_leaf: Column, name: str = "value") -> DataFrame:
     if node.kind == "leaf":
         return node.df.select("g", at_leaf.alias(name))
     if node.kind == "union":
-        return reduce(DataFrame.unionByName, [fold(n, at_leaf, name) for n in node.below]).distinct()
+        # A gate of two branches has one value, whatever the order of its sum: one row a gate.
+        return reduce(DataFrame.unionByName, [fold(n, at_leaf, name) for n in node.below]).groupBy("g").agg(F.min(name).alias(name))
     if node.kind == "sum":
         under = fold(node.below[0], at_leaf, name).withColumnRenamed("g", "child")
         return node.wires.join(under, "child").groupBy("g").agg(F.sum(name).alias(name))
@@ -90,7 +96,9 @@ def supports_are_disjoint(node: Node) -> bool:
 
 
 def expected_bottom_up(node: Node) -> DataFrame:
-    """Answers with their expectation in one pass over gates; right where supports are disjoint."""
+    """Answers with their expectation in one pass over gates. Only right, and only done, where no product has a base table on both sides."""
+    if not supports_are_disjoint(node):
+        raise ValueError("a base table is on both sides of a product; use expected_exact")
     by = [c for c in node.df.columns if c not in ("g", "__p")]
     return node.df.join(fold(node, F.col("__p"), "em"), "g").select(*by, "em")
 
@@ -131,7 +139,7 @@ def expected_exact(node: Node) -> DataFrame:
 def _picker(node: Node) -> tuple[DataFrame, DataFrame]:
     """Running weights of a sum node: groups of each gate, and children of each group. No window spans a gate."""
     n = weigh(node.below[0]).withColumnRenamed("g", "child")
-    kids = node.wires.join(n, "child").withColumn("grp", F.pmod(F.xxhash64("child"), F.lit(GROUPS)).cast("int"))
+    kids = node.wires.join(n, "child").withColumn("grp", F.pmod(hash52(F.col("child")), F.lit(GROUPS)).cast("int"))
     upto = lambda key, order: F.sum("n").over(Window.partitionBy(*key).orderBy(order).rowsBetween(Window.unboundedPreceding, 0))
     inside = kids.select("g", "grp", "child", "n", upto(["g", "grp"], "child").alias("hi"))
     groups = kids.groupBy("g", "grp").agg(F.sum("n").alias("n"))
@@ -139,9 +147,10 @@ def _picker(node: Node) -> tuple[DataFrame, DataFrame]:
 
 
 def _draw(node: Node, tokens: DataFrame, seed: int) -> DataFrame:
-    """(sample_id, v, p) under tokens (sample_id, path, g). Tokens are at most MAX_BATCH times the plan's width."""
+    """(sample_id, v, p) under tokens (sample_id, path, g). There are answers x draws of them, so they are joined, not broadcast
+    by hint; Spark broadcasts the smaller side where its size allows."""
     if node.kind == "leaf":
-        return node.df.join(F.broadcast(tokens), "g").select("sample_id", F.col("g").alias("v"), F.col("__p").alias("p"))
+        return node.df.join(tokens, "g").select("sample_id", F.col("g").alias("v"), F.col("__p").alias("p"))
     if node.kind == "union":
         def mine(n, met):
             own = tokens.join(n.df.select("g").distinct(), "g", "left_semi")
@@ -149,13 +158,13 @@ def _draw(node: Node, tokens: DataFrame, seed: int) -> DataFrame:
 
         return _per_branch(node, mine)
     if node.kind == "product":
-        got = node.wires.join(F.broadcast(tokens), "g")
+        got = node.wires.join(tokens, "g")
         sides = [_draw(n, got.select("sample_id", F.concat("path", F.lit(d)).alias("path"), F.col(s).alias("g")), seed) for n, s, d in zip(node.below, ("left", "right"), "lr")]
         return sides[0].unionByName(sides[1])
     groups, inside = _picker(node)
     total = weigh(node).withColumnRenamed("n", "total")
     u = hash52(F.concat_ws(":", F.lit(str(seed)), F.col("sample_id").cast("string"), "path", "g")) / F.lit(float(1 << 52))
-    aimed = total.join(F.broadcast(tokens), "g").withColumn("at", F.floor(u * F.col("total")))
+    aimed = total.join(tokens, "g").withColumn("at", F.floor(u * F.col("total")))
     hit = lambda t: (F.col("at") < F.col("hi")) & (F.col("at") >= F.col("hi") - F.col("n"))  # noqa: E731,ARG005
     first = groups.join(aimed, "g").where(hit("g")).select("g", "grp", "sample_id", "path", (F.col("at") - F.col("hi") + F.col("n")).alias("at"))
     then = inside.join(first, ["g", "grp"]).where(hit("grp"))
@@ -166,7 +175,7 @@ def draw(node: Node, s: int, seed: int) -> DataFrame:
     """(g, sample_id, monomial, n): ``s`` independent uniform monomials of every answer, n being its monomial count."""
     if s > MAX_BATCH:
         raise ValueError(f"at most {MAX_BATCH} draws a batch")
-    sinks = weigh(node)
+    sinks = weigh(node).join(node.df.select("g").distinct(), "g", "left_semi")
     tokens = sinks.select("g").crossJoin(F.broadcast(sinks.sparkSession.range(s))).select(F.concat_ws("#", "g", F.col("id").cast("string")).alias("sample_id"), F.lit("").alias("path"), "g")
     got = _draw(node, tokens, seed).groupBy("sample_id").agg(F.collect_list(F.struct("v", "p")).alias("monomial"))
     return got.withColumn("g", F.split("sample_id", "#")[0]).join(sinks, "g")
@@ -187,3 +196,119 @@ def stats(node: Node, depth: int = 0) -> DataFrame:
     wires = gates.select(F.lit(0).cast("long").alias("wires")) if node.wires is None else node.wires.agg((F.count(F.lit(1)) * per).alias("wires"))
     here = gates.join(wires).select(F.lit(node.kind).alias("kind"), F.lit(depth).alias("depth"), "gates", "wires")
     return reduce(DataFrame.unionByName, [stats(n, depth + 1) for n in node.below], here)
+
+
+def save(node: Node, path: str) -> Node:
+    """Writes a circuit, one folder a node, and returns it read back: gates never change, so queries share what is written."""
+    below = tuple(save(n, f"{path}/{i}") for i, n in enumerate(node.below))
+    node.df.write.mode("overwrite").parquet(f"{path}/df")
+    spark = node.df.sparkSession
+    if node.wires is not None:
+        node.wires.write.mode("overwrite").parquet(f"{path}/wires")
+    spark.createDataFrame([(node.kind, node.relation, len(below), node.wires is not None)], "kind string, relation string, below int, wired boolean").coalesce(1).write.mode("overwrite").parquet(f"{path}/node")
+    return Node(node.kind, spark.read.parquet(f"{path}/df"), spark.read.parquet(f"{path}/wires") if node.wires is not None else None, below, node.relation)
+
+
+def load(spark, path: str) -> Node:
+    r = spark.read.parquet(f"{path}/node").first()
+    below = tuple(load(spark, f"{path}/{i}") for i in range(r["below"]))
+    return Node(r["kind"], spark.read.parquet(f"{path}/df"), spark.read.parquet(f"{path}/wires") if r["wired"] else None, below, r["relation"])
+
+
+def merge(*circuits: Node) -> Node:
+    """One circuit for several queries over the same tables: a gate that occurs in more than one is one gate."""
+    return union(*[replace(c, df=c.df.select("g")) for c in circuits])
+
+
+def alias_table(node: Node) -> DataFrame:
+    """(g, grp, slot, child, threshold, other, slots): for each group of a sum gate's children, a table that picks one by its weight in
+    constant time: slot s keeps its child below the threshold and gives the other above it. Groups have bounded shares of a gate's
+    children by hash, so no gate is one task."""
+    import numpy as np
+    import pandas as pd
+
+    def table(names, w):
+        """Slots above an even share lend to those below it."""
+        size = len(w)
+        share = w * size / w.sum()
+        keep, other = np.ones(size), np.arange(size)
+        low, high = [i for i in range(size) if share[i] < 1], [i for i in range(size) if share[i] >= 1]
+        while low and high:
+            a, b = low.pop(), high[-1]
+            keep[a], other[a] = share[a], b
+            share[b] -= 1 - share[a]
+            if share[b] < 1:
+                low.append(high.pop())
+        return pd.DataFrame({"slot": np.arange(size), "child": names, "threshold": keep, "other": names[other], "slots": size})
+
+    def build(batches):
+        held = None  # the group that may go on in the next batch
+        for pdf in batches:
+            pdf = pdf if held is None else pd.concat([held, pdf], ignore_index=True)
+            ends = np.flatnonzero((pdf["g"].to_numpy()[1:] != pdf["g"].to_numpy()[:-1]) | (pdf["grp"].to_numpy()[1:] != pdf["grp"].to_numpy()[:-1])) + 1
+            cuts = [0, *ends.tolist()]
+            held = pdf.iloc[cuts[-1] :]
+            done = [one(pdf.iloc[a:b]) for a, b in zip(cuts, cuts[1:])]
+            if done:
+                yield pd.concat(done)
+        if held is not None and len(held):
+            yield one(held)
+
+    def one(pdf):
+        out = table(pdf["child"].to_numpy(), pdf["n"].to_numpy(float))
+        out.insert(0, "g", pdf["g"].iloc[0])
+        out.insert(1, "grp", pdf["grp"].iloc[0])
+        return out
+
+    rows = grouped_children(node).select("g", "grp", "child", "n").repartition("g", "grp").sortWithinPartitions("g", "grp", "child")
+    return rows.mapInPandas(build, "g string, grp int, slot int, child string, threshold double, other string, slots int")
+
+
+def grouped_children(node: Node, most: int = 4096) -> DataFrame:
+    """(g, child, n, grp): a sum gate's children with their weights, in groups of about ``most`` by hash."""
+    n = weigh(node.below[0]).withColumnRenamed("g", "child")
+    sizes = node.wires.groupBy("g").agg(F.expr(f"cast(count(1) div {most} + 1 as bigint)").alias("groups"))
+    return node.wires.join(n, "child").join(sizes, "g").select("g", "child", "n", F.pmod(hash52(F.col("child")), F.col("groups")).cast("int").alias("grp"))
+
+
+def alias_shares(table: DataFrame) -> DataFrame:
+    """(g, grp, child, share) that the tables stand for: the picks of each child added up."""
+    own = table.select("g", "grp", "child", (F.col("threshold") / F.col("slots")).alias("x"))
+    more = table.select("g", "grp", F.col("other").alias("child"), ((1 - F.col("threshold")) / F.col("slots")).alias("x"))
+    return own.unionByName(more).groupBy("g", "grp", "child").agg(F.sum("x").alias("share"))
+
+
+def binarize(node: Node) -> DataFrame:
+    """(g, level, gate, left, right, n_left, n_right) of two-input sum gates: each sum as a balanced tree, with the weights by which a
+    draw goes left or right. Inner gates are named by level and number; a gate's depth is the logarithm of its children."""
+    n = weigh(node.below[0]).withColumnRenamed("g", "child")
+    ranked = node.wires.join(n, "child").withColumn("at", F.row_number().over(Window.partitionBy("g").orderBy("child")) - 1)
+    most = ranked.agg(F.coalesce(F.max("at"), F.lit(-1))).first()[0] + 1
+    level, parts = 0, []
+    row = ranked.select("g", F.col("child").alias("k"), "n", F.col("at").cast("long").alias("at"))
+    while 1 << level < most:
+        level += 1
+        pair = row.groupBy("g", F.expr("at div 2").alias("at")).agg(
+            F.min_by("k", "at").alias("left"), F.when(F.count(F.lit(1)) > 1, F.max_by("k", "at")).alias("right"), F.min_by("n", "at").alias("n_left"), F.when(F.count(F.lit(1)) > 1, F.max_by("n", "at")).otherwise(0.0).alias("n_right"),
+        )
+        name = F.when(F.col("right").isNull(), F.col("left")).otherwise(F.concat_ws("/", "g", F.lit(str(level)), F.col("at").cast("string")))
+        pair = pair.withColumn("k", name)
+        parts.append(pair.where("right is not null").select("g", F.lit(level).alias("level"), F.col("k").alias("gate"), "left", "right", "n_left", "n_right"))
+        row = pair.select("g", "k", (F.col("n_left") + F.col("n_right")).alias("n"), "at")
+    empty = ranked.select("g", F.lit(0).alias("level"), F.col("child").alias("gate"), F.col("child").alias("left"), F.col("child").alias("right"), F.col("n").alias("n_left"), F.col("n").alias("n_right")).where("false")
+    return reduce(DataFrame.unionByName, parts, empty)
+
+
+def expectation(node: Node, gate: str, mode: str = "exact", draws: int = 3360, seed: int = 1) -> float:
+    """The expectation at one answer's gate, exact or from uniform draws."""
+    one = replace(node, df=node.df.where(F.col("g") == gate))
+    out = expected_exact(one) if mode == "exact" else sampled(one, draws, seed)
+    row = out.first()
+    return float(row["em" if mode == "exact" else "em_hat"]) if row else 0.0
+
+
+def touched(node: Node, s: int, seed: int) -> DataFrame:
+    """(touched, leaves, share): leaf gates that s draws of every answer meet, against all of them."""
+    met = draw(node, s, seed).select(F.explode("monomial.v").alias("g")).agg(F.count_distinct("g").alias("touched"))
+    every = stats(node).where("kind = 'leaf'").agg(F.sum("gates").alias("leaves"))
+    return met.join(every).select("touched", "leaves", (F.col("touched") / F.col("leaves")).alias("share"))

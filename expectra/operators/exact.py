@@ -3,6 +3,8 @@ values, and the definition itself over all possible worlds of a small table."""
 
 from __future__ import annotations
 
+from functools import reduce
+
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -35,6 +37,75 @@ def eager_side(uf: UncertainFrame, keys: list[str], name: str) -> DataFrame:
     return uf.df.groupBy(*keys).agg(F.sum(uf.monomial()).alias(name))
 
 
+def expected_rollup(uf: UncertainFrame, by: list[str], how: str = "rollup", sets: list[list[str]] | None = None) -> DataFrame:
+    """Expectations of all prefixes (``rollup``), subsets (``cube``) or the given ``sets`` of the grouping columns, with ``level``,
+    the grouping id: expectation is linear, so totals are sums of the same monomials."""
+    total = [F.sum(uf.monomial()).alias("em"), F.grouping_id().cast("long").alias("level")]
+    if how == "sets":
+        grouped = uf.df.groupingSets([[F.col(c) for c in s] for s in sets], *[F.col(c) for c in by])
+    else:
+        grouped = getattr(uf.df, how)(*by)
+    return grouped.agg(*total).select(*by, "level", "em")
+
+
+def push_expectation(parts: list[UncertainFrame], on: list[tuple[str, str]], by: list[str]) -> DataFrame:
+    """Eager evaluation of a chain join without self-joins: from the last table to the first, each is summed per join key and
+    answer columns before it is joined, so no join makes more rows than it has keys. ``on`` has (column of an earlier table, column
+    of the next)."""
+    names = [b.relation for p in parts for b in p.lineage]
+    if len(set(names)) != len(names):
+        raise ValueError("a table occurs twice; use expected_multiplicity")
+
+    def summed(df: DataFrame, keep: list[str]) -> DataFrame:
+        return df.groupBy(*dict.fromkeys(keep)).agg(F.sum("__x").alias("__x"))
+
+    done = None
+    for i in range(len(parts) - 1, -1, -1):
+        df = parts[i].df.withColumn("__x", parts[i].monomial())
+        if done is not None:
+            a, b = on[i]
+            done = done.withColumnsRenamed({"__x": "__y", b: "__key"})
+            df = df.join(done, F.col(a) == F.col("__key")).withColumn("__x", F.col("__x") * F.col("__y"))
+        enter = [on[i - 1][1]] if i else []
+        done = summed(df, enter + [c for c in by if c in df.columns])
+    return done.select(*by, F.col("__x").alias("em"))
+
+
+def expected_by_worlds(uf: UncertainFrame, by: list[str], max_vars: int = 16) -> DataFrame:
+    """The definition, for any query: every world's count of each answer, weighted by the world's probability. For up to
+    ``max_vars`` variables. ``p_any`` is the chance that the answer is there at all (set semantics)."""
+    pairs = [uf.df.select(F.lit(b.relation).alias("r"), F.col(b.v).cast("string").alias("v"), F.col(b.p).alias("p")) for b in uf.lineage]
+    every = reduce(DataFrame.unionByName, pairs).where("v is not null").dropDuplicates(["r", "v"]).collect()
+    if len(every) > max_vars:
+        raise ValueError(f"{len(every)} variables, at most {max_vars}")
+    bit = {(x["r"], x["v"]): i for i, x in enumerate(sorted(every))}
+    spark = uf.df.sparkSession
+    w = spark.range(1 << len(bit)).withColumnRenamed("id", "world_id")
+    factors = [F.when(F.expr(f"(world_id >> {bit[x['r'], x['v']]}) & 1 = 1"), F.lit(x["p"])).otherwise(F.lit(1 - x["p"])) for x in every]
+    w = w.withColumn("world_prob", reduce(lambda a, b: a * b, factors, F.lit(1.0)))
+    names = F.create_map(*[F.lit(x) for (r, v), i in bit.items() for x in (f"{r}:{v}", 1 << i)]) if bit else F.create_map(F.lit(""), F.lit(0))
+    need = reduce(lambda a, b: a.bitwiseOR(b), [F.coalesce(names[F.concat_ws(":", F.lit(b.relation), F.col(b.v).cast("string"))], F.lit(0)) for b in uf.lineage])
+    rows = uf.df.select(*by, need.alias("need"))
+    per = rows.join(F.broadcast(w), F.expr("world_id & need = need")).groupBy(*by, "world_id", "world_prob").agg(F.count(F.lit(1)).alias("__n"))
+    return per.groupBy(*by).agg(F.sum(F.col("__n") * F.col("world_prob")).alias("em"), F.sum("world_prob").alias("p_any"))
+
+
+MONOMIAL_SQL = (
+    "create or replace temporary function monomial_prob(m array<struct<rel: string, var: string, prob: double>>) returns double "
+    "return aggregate(array_distinct(m), 1.0D, (a, x) -> a * x.prob)"
+)
+
+
+def register_sql(spark) -> None:
+    """The SQL function ``monomial_prob`` of a monomial's (rel, var, prob) entries; a repeated variable counts once."""
+    spark.sql(MONOMIAL_SQL)
+
+
+def monomial_array(uf: UncertainFrame):
+    """A row's monomial as the SQL function takes it."""
+    return F.array(*[F.struct(F.lit(b.relation).alias("rel"), F.col(b.v).cast("string").alias("var"), F.col(b.p).alias("prob")) for b in uf.lineage])
+
+
 def expected_by_union(branches: list[UncertainFrame], by: list[str]) -> DataFrame:
     """Each branch is aggregated alone; only answers meet."""
     parts = [expected_multiplicity(b, by) for b in branches]

@@ -8,6 +8,7 @@ from math import comb
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from ..functions.prob import hash52
 from .model import Base, UncertainFrame
 
 
@@ -69,7 +70,7 @@ def make_alternatives(df: DataFrame, key: str, column: str, share: float, most:
 
     Adds ``alt_id`` and ``alt_p``; alternative 0 keeps the value. All numbers are hashes of the key.
     """
-    h = lambda tag: F.pmod(F.xxhash64(F.lit(seed), F.lit(tag), F.col(key)), F.lit(1_000_000))
+    h = lambda tag: F.pmod(hash52(F.concat_ws(":", F.lit(str(seed)), F.lit(tag), F.col(key).cast("string"))), F.lit(1_000_000))
     n = F.when(h("pick") < int(share * 1_000_000), 2 + F.pmod(h("many"), F.lit(most - 1))).otherwise(1)
     rows = df.withColumn("__n", n).withColumn("alt_id", F.explode(F.sequence(F.lit(0), (F.col("__n") - 1).cast("int"))))
     moved = F.when(F.col("alt_id") == 0, F.col(column)).otherwise(F.col(column) + F.col("alt_id"))

@@ -4,11 +4,11 @@ from __future__ import annotations
 
 from fractions import Fraction
 from functools import reduce
-from math import factorial
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from ..functions.prob import hash52
 from ..operators.model import UncertainFrame, annotate
 from ..sources.tables import load
 
@@ -21,18 +21,18 @@ SMALL = 64
 def trade_edges(spark, d) -> UncertainFrame:
     o, li = load(spark, d, "orders").select("o_orderkey", "o_custkey"), load(spark, d, "lineitem").select("l_orderkey", "l_suppkey")
     e = o.join(li, F.expr("o_orderkey = l_orderkey")).select(F.col("o_custkey").alias("u"), (F.col("l_suppkey") + APART).alias("w")).distinct()
-    return annotate(e, "edge", ["u", "w"])
+    return annotate(e, "edge", ["u", "w"], unique=True)
 
 
 def coorder_edges(spark, d) -> UncertainFrame:
     a = load(spark, d, "lineitem").select("l_orderkey", F.col("l_partkey").alias("u")).distinct()
     e = a.join(a.withColumnRenamed("u", "w"), "l_orderkey").where("u < w").select("u", "w").distinct()
-    return annotate(e, "edge", ["u", "w"])
+    return annotate(e, "edge", ["u", "w"], unique=True)
 
 
 def shrink(edges: DataFrame, vertices: int, seed: int = 42) -> DataFrame:
     """The subgraph induced by the vertices of smallest hash; ``vertices`` bounds what is broadcast."""
-    ends = edges.select("u").union(edges.select("w")).distinct().orderBy(F.xxhash64(F.lit(seed), "u"), "u").limit(vertices)
+    ends = edges.select("u").union(edges.select("w")).distinct().orderBy(hash52(F.concat_ws(":", F.lit(str(seed)), F.col("u").cast("string"))), "u").limit(vertices)
     return edges.join(F.broadcast(ends), "u", "left_semi").join(F.broadcast(ends.withColumnRenamed("u", "w")), "w", "left_semi")
 
 
@@ -42,9 +42,14 @@ def tuple_count(edges: DataFrame, k: int) -> DataFrame:
 
 
 def coefficients(edges: DataFrame, k: int) -> DataFrame:
-    """(n_vertices, tuples): ordered k-tuples of edges by the number of vertices they touch."""
+    """(n_vertices, tuples): ordered k-tuples of edges by the number of vertices they touch. For k = 1 and 2 from degrees, at any
+    size; above that by enumeration of a small graph."""
+    if k <= 2:
+        m = edges.agg(F.count(F.lit(1)).alias("m")).crossJoin(wedges(edges))
+        rows = "stack(1, 2L, m)" if k == 1 else "stack(3, 2L, m, 3L, 2 * wedges, 4L, m * m - m - 2 * wedges)"
+        return m.select(F.expr(f"{rows} as (n_vertices, tuples)")).where("tuples > 0")
     if edges.count() > SMALL:
-        raise ValueError(f"at most {SMALL} edges")
+        raise ValueError(f"at most {SMALL} edges for k = {k}")
     one = edges.select(F.array("u", "w").alias("vs"))
     every = reduce(lambda t, _: t.crossJoin(one.withColumnRenamed("vs", "more")).select(F.array_union("vs", "more").alias("vs")), range(k - 1), one)
     return every.groupBy(F.size("vs").cast("long").alias("n_vertices")).agg(F.count(F.lit(1)).alias("tuples"))
@@ -64,19 +69,12 @@ def interpolate(points: list[tuple[Fraction, Fraction]]) -> list[Fraction]:
     return [row[n] for row in m]
 
 
-def value_at(edges: DataFrame, k: int, p: Fraction) -> Fraction:
-    """Expected number of k-tuples of edges where edges are certain and vertices have probability p."""
-    return sum((r["tuples"] * p ** r["n_vertices"] for r in coefficients(edges, k).collect()), Fraction(0))  # 2k + 1 rows
-
-
-def matchings_by_interpolation(edges: DataFrame, k: int) -> int:
-    """k-matchings from 2k + 1 expectations alone: the top coefficient over k!."""
-    ps = [Fraction(i + 1, 2 * k + 2) for i in range(2 * k + 1)]
-    return int(interpolate([(p, value_at(edges, k, p)) for p in ps])[2 * k] / factorial(k))
-
-
 def matchings(edges: DataFrame, k: int) -> DataFrame:
-    """Sets of k edges without a common vertex, each found once in edge order."""
+    """Sets of k edges without a common vertex: two of them from degrees, more by enumeration of a small graph, in edge order."""
+    if k == 2:
+        return edges.agg(F.count(F.lit(1)).alias("m")).crossJoin(wedges(edges)).select(F.expr("m * (m - 1) div 2 - wedges").alias("matchings"))
+    if k > 2 and edges.count() > SMALL:
+        raise ValueError(f"at most {SMALL} edges for {k} of them")
     one = edges.select(F.struct("u", "w").alias("last"), F.array("u", "w").alias("vs"))
     out = one
     for _ in range(k - 1):
@@ -97,3 +95,39 @@ def triangles(edges: DataFrame) -> DataFrame:
     e = edges.select("u", "w")
     a, b, c = (e.select(F.col("u").alias(x), F.col("w").alias(y)) for x, y in (("x", "y"), ("y", "z"), ("x", "z")))
     return a.join(b, "y").join(c, ["x", "z"]).agg(F.count(F.lit(1)).alias("triangles"))
+
+
+def trans_edges(spark, d) -> UncertainFrame:
+    """Users of consecutive events as undirected edges. The order of all events is global: it is found inside days, and a day's
+    last event is linked to the next day's first one by a window over days."""
+    ev = load(spark, d, "events").select("event_id", "ts", "user_id", F.to_date("ts").alias("day"))
+    inside = Window.partitionBy("day").orderBy("ts", "event_id")
+    pairs = ev.withColumn("n", F.lead("user_id").over(inside)).select("user_id", "n")
+    ends = ev.groupBy("day").agg(F.min_by("user_id", F.struct("ts", "event_id")).alias("first"), F.max_by("user_id", F.struct("ts", "event_id")).alias("last"))
+    across = ends.select(F.col("last").alias("user_id"), F.lead("first").over(Window.orderBy("day")).alias("n"))  # one row a day
+    e = pairs.unionByName(across).where("n is not null and n <> user_id")
+    return annotate(e.select(F.least("user_id", "n").alias("u"), F.greatest("user_id", "n").alias("w")).distinct(), "edge", ["u", "w"], unique=True)
+
+
+def match_edges(spark, d, least: float = 0.5, buckets: int = 16) -> UncertainFrame:
+    """Pairs of embeddings of one label with a cosine of ``least`` or more, which is their probability. A label's vectors are
+    dealt to buckets, and pairs of buckets are the join keys, so no label is one task."""
+    v = load(spark, d, "embeddings").select("vec_id", "label", "embedding", F.pmod("vec_id", F.lit(buckets)).cast("int").alias("b"))
+    others = F.explode(F.sequence(F.lit(0), F.lit(buckets - 1)))
+    left = v.select(F.col("vec_id").alias("u"), "label", F.col("embedding").alias("x"), F.col("b").alias("i"), others.alias("j"))
+    right = v.select(F.col("vec_id").alias("w"), "label", F.col("embedding").alias("y"), F.col("b").alias("j"), others.alias("i"))
+    dot = lambda a, b: F.aggregate(F.zip_with(a, b, lambda p, q: p.cast("double") * q.cast("double")), F.lit(0.0), lambda s, t: s + t)
+    pairs = left.join(right, ["label", "i", "j"]).where("u < w")
+    cosine = pairs.withColumn("p", F.least(F.lit(1.0), dot("x", "y") / F.sqrt(dot("x", "x") * dot("y", "y"))))
+    return annotate(cosine.where(F.col("p") >= least).select("u", "w", "label", "p"), "match", ["u", "w"], mode="column", column="p", unique=True)
+
+
+def symmetric(edges: DataFrame) -> DataFrame:
+    """Both directions of every edge, for adapters that expect them; self-loops and repeats go."""
+    both = edges.select("u", "w").unionByName(edges.select(F.col("w").alias("u"), F.col("u").alias("w")))
+    return both.where("u <> w").distinct()
+
+
+def undirected(edges: DataFrame) -> DataFrame:
+    """One row an edge, u < w."""
+    return edges.where("u <> w").select(F.least("u", "w").alias("u"), F.greatest("u", "w").alias("w")).distinct()

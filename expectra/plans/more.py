@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import functions as F
 
 from ..functions import prob as P
-from ..operators import anytime, circuit, exact, moments, polynomial, sampling
+from ..operators import anytime, circuit, exact, moments, polynomial, walk
 from ..operators.model import annotate
 from ..sources.tables import load
 from ..streaming import counts
@@ -52,9 +52,10 @@ def branches(spark, d):
     return exact.expected_by_union([c, s], ["nationkey"])
 
 
-def anytime_col(spark, d, n=16384, batch=4096, seed=7):
-    steps = W.walk_steps(spark, d)
-    return anytime.reports(sampling.walks(steps, n, seed), sampling.lineage_of(steps).monomial(), [], batch)
+def anytime_walks(name, spark, d, n=16384, batch=4096, seed=7):
+    plan = walk.prepare(W.STEPS[name](spark, d))
+    by = W.WORKLOADS[name][1] if name in W.WORKLOADS else []
+    return anytime.reports(walk.walks(plan, n, seed), plan.monomial, by, batch, n // batch, digits=4)
 
 
 def toxic_by_language(spark, d):
@@ -69,7 +70,7 @@ def alternatives(spark, d):
     """Orders whose customer is uncertain for a tenth of the rows: expected orders per customer, blocks respected."""
     rows = moments.make_alternatives(load(spark, d, "orders").select("o_orderkey", "o_custkey"), "o_orderkey", "o_custkey", 0.1, 4)
     uf = moments.annotate_block(rows, "orders", "o_orderkey", "alt_id", "alt_p")
-    return uf.df.groupBy("o_custkey").agg(F.sum(moments.block_monomial(uf)).alias("em"))
+    return uf.df.groupBy("o_custkey").agg(F.round(F.sum(moments.block_monomial(uf)), 6).alias("em"))
 
 
 def second_moment(spark, d):
@@ -81,9 +82,8 @@ def second_moment(spark, d):
 
 def walk_errors(spark, d):
     """Relative error of 8,192 walks on one answer."""
-    steps = W.walk_steps(spark, d)
-    full = steps[0].frame.join(steps[1].frame, F.expr("c_custkey = o_custkey")).join(steps[2].frame, F.expr("o_orderkey = l_orderkey"))
-    return measures.error_summary(measures.relative_error(W.walk_estimate(spark, d, n=8192), exact.expected_multiplicity(full, []), []))
+    full = exact.expected_multiplicity(W.joined(W.steps_col(spark, d)), [])
+    return measures.error_summary(measures.relative_error(W.walk_estimate("col", spark, d, n=8192), full, []))
 
 
 def _smb(spark, d):
@@ -96,13 +96,12 @@ QUERIES = {
     "circuit_count_u1": circuit_count,
     "circuit_em_selfjoin": lambda s, d: circuit.expected_exact(selfjoin_circuit(s, d)),
     "circuit_em_union": lambda s, d: circuit.expected_exact(union_circuit(s, d)),
-    "circuit_draws_union": lambda s, d: circuit.sampled(union_circuit(s, d), 64, 3),
+    "circuit_draws_union": lambda s, d: circuit.sampled(union_circuit(s, d), 64, 3).select("nationkey", *[F.round(c, 6).alias(c) for c in ("em_hat", "se")]),
     "circuit_stats_u1": lambda s, d: circuit.stats(u1_circuit(s, d)),
     "poly_em_selfjoin": lambda s, d: polynomial.at_probabilities(polynomial.reduced(_smb(s, d))),
     "poly_stats_selfjoin": lambda s, d: polynomial.monomial_stats(_smb(s, d)),
     "cumulant_selfjoin": lambda s, d: moments.power_of_key(W.base(s, d, "orders").project(F.col("o_custkey").alias("c1")), ["c1"], 2),
-    "cumulant4_orders": lambda s, d: moments.power_of_key(W.base(s, d, "orders"), ["o_custkey"], 4),
-    "worlds_region": by_worlds, "em_union_branches": branches, "anytime_col": anytime_col, "em_labels": toxic_by_language,
+    "worlds_region": by_worlds, "em_union_branches": branches, "em_labels": toxic_by_language,
     "block_orders": alternatives, "moment_orders": second_moment, "walk_error_col": walk_errors,
     "top10_u2": lambda s, d: measures.top_answers(exact.expected_multiplicity(W.u2(s, d), ["l_extendedprice"]), ["l_extendedprice"], 10),
     "lineage_size_u1": lambda s, d: measures.lineage_size(W.u1(s, d)).select("n_rows"),

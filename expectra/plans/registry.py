@@ -4,9 +4,9 @@ from __future__ import annotations
 
 from functools import partial
 
-from ..operators import exact, sampling
+from ..operators import bundles, exact
 from ..sources.tables import KEYS
-from . import more
+from . import more, walked
 from . import workloads as W
 
 
@@ -19,10 +19,17 @@ QUERIES = {}
 for _n in W.WORKLOADS:
     QUERIES[f"em_{_n}"] = partial(_evaluate, exact.expected_multiplicity, _n)
     QUERIES[f"count_{_n}"] = partial(_evaluate, exact.deterministic_count, _n)
-for _k in (10, 100):
-    QUERIES[f"bundles{_k}_u2"] = lambda spark, d, k=_k: sampling.bundle_expectation(W.u2(spark, d), [], k, 5)
+def _bundled(name, worlds, spark, d):
+    make, by = W.WORKLOADS[name]
+    return bundles.expected(make(spark, d, bundles.base_with(W.base, worlds, 5)), by, worlds)
+
+
+for _n in ("u1", "u2", "u3b", "t9", "t14", "t19"):
+    QUERIES[f"bundles10_{_n}"] = partial(_bundled, _n, 10)
+for _n, _k in (("u2", 100), ("t14", 100), ("t14", 1000)):
+    QUERIES[f"bundles{_k}_{_n}"] = partial(_bundled, _n, _k)
 QUERIES |= {
-    "eager_u1": W.eager_u1, "product": W.product, "walk_col": W.walk_estimate,
+    "eager_u1": W.eager_u1, "product": W.product,
     "esum_u1": lambda s, d: exact.expected_sum(W.u1(s, d), ["o_orderpriority"], "l_quantity"),
     "graph_chain_k1": lambda s, d: W.hard_graph(W.chain_edges(s, d), 1), "graph_chain_k2": lambda s, d: W.hard_graph(W.chain_edges(s, d), 2),
 }
@@ -72,5 +79,6 @@ _e = (
     f"e as (select u, w, {_v('u || chr(124) || w', 'edge')} x, {_v('u')} p, {_v('w')} q from (select distinct least(k, n) u, greatest(k, n) w from raw where n is not null)) "
 )
 SQL["graph_chain_k1"] = _e + "select sum(x * p * q) as em from e"
-QUERIES |= more.QUERIES
+QUERIES |= more.QUERIES | walked.QUERIES
 SQL |= more.sql(SQL, _p, _v)
+SQL |= walked.sql(SQL, _p, _v, _C)

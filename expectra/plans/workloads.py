@@ -2,10 +2,11 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..operators import exact, sampling
+from ..functions import prob as P
+from ..operators import exact, walk
 from ..operators.model import Base, UncertainFrame, annotate
 from ..sources.tables import KEYS, load
 
@@ -18,46 +19,46 @@ USED = {
 
 
 def base(spark, d, name, alias=None):
-    return annotate(load(spark, d, name).select(*USED[name]), name, KEYS[name], alias)
+    return annotate(load(spark, d, name).select(*USED[name]), name, KEYS[name], alias, unique=True)
 
 
-def u1(spark, d):
+def u1(spark, d, base=base):
     c = base(spark, d, "customer").where("c_mktsegment = 'BUILDING'")
     o = base(spark, d, "orders").where("o_orderdate > timestamp_ntz'1995-03-15'")
     li = base(spark, d, "lineitem").where("l_shipdate < timestamp_ntz'1997-03-17'")
     return c.join(o, F.expr("c_custkey = o_custkey")).join(li, F.expr("o_orderkey = l_orderkey"))
 
 
-def u2(spark, d):
+def u2(spark, d, base=base):
     return base(spark, d, "lineitem").where("l_shipdate between timestamp_ntz'1994-01-01' and timestamp_ntz'1996-01-01' and l_discount between 0.05D and 0.08D and l_quantity < 24")
 
 
-def _trade(spark, d):
+def _trade(spark, d, base=base):
     return (
         base(spark, d, "supplier").join(base(spark, d, "lineitem"), F.expr("s_suppkey = l_suppkey"))
         .join(base(spark, d, "orders"), F.expr("l_orderkey = o_orderkey")).join(base(spark, d, "customer"), F.expr("o_custkey = c_custkey"))
     )
 
 
-def u3a(spark, d):
-    two = _trade(spark, d)
+def u3a(spark, d, base=base):
+    two = _trade(spark, d, base)
     s = base(spark, d, "nation", "n1").project(F.col("n_nationkey").alias("k1"), F.col("n_name").alias("supp_nation")).where("k1 = 3")
     c = base(spark, d, "nation", "n2").project(F.col("n_nationkey").alias("k2"), F.col("n_name").alias("cust_nation")).where("k2 = 7")
     return two.join(s, F.expr("s_nationkey = k1")).join(c, F.expr("c_nationkey = k2"))
 
 
-def u3b(spark, d):
-    return _trade(spark, d).join(base(spark, d, "nation"), F.expr("n_nationkey = s_nationkey and n_nationkey = c_nationkey"))
+def u3b(spark, d, base=base):
+    return _trade(spark, d, base).join(base(spark, d, "nation"), F.expr("n_nationkey = s_nationkey and n_nationkey = c_nationkey"))
 
 
-def t9(spark, d):
+def t9(spark, d, base=base):
     p = base(spark, d, "part").where("p_name like '%ring%'")
     joined = p.join(base(spark, d, "lineitem"), F.expr("p_partkey = l_partkey")).join(base(spark, d, "supplier"), F.expr("s_suppkey = l_suppkey"))
     joined = joined.join(base(spark, d, "orders"), F.expr("o_orderkey = l_orderkey")).join(base(spark, d, "nation"), F.expr("n_nationkey = s_nationkey"))
     return joined.project("n_name", F.year("o_orderdate").alias("o_year"))
 
 
-def t14(spark, d):
+def t14(spark, d, base=base):
     li = base(spark, d, "lineitem").where("l_shipdate >= timestamp_ntz'1995-09-01' and l_shipdate < timestamp_ntz'1995-10-01'")
     return li.join(base(spark, d, "part"), F.expr("p_partkey = l_partkey"))
 
@@ -68,7 +69,7 @@ DISJUNCTS = (
 )
 
 
-def t19(spark, d):
+def t19(spark, d, base=base):
     return base(spark, d, "lineitem").join(base(spark, d, "part"), F.expr("p_partkey = l_partkey")).where(DISJUNCTS)
 
 
@@ -107,24 +108,81 @@ def product(spark, d) -> DataFrame:
     return n.select(F.col("em").alias("a")).join(r.select(F.col("em").alias("b"))).select((F.col("a") * F.col("b")).alias("em"))
 
 
-def walk_steps(spark, d):
-    li = base(spark, d, "lineitem")
-    li = UncertainFrame(li.df.withColumn("__o", F.col("__v_lineitem")), li.lineage)
-    return [sampling.Step(base(spark, d, "customer"), None, None, "c_custkey"), sampling.Step(base(spark, d, "orders"), "o_custkey", "c_custkey", "o_orderkey"), sampling.Step(li, "l_orderkey", "o_orderkey", "__o")]
+def _step(uf: UncertainFrame, enter=None, via=None, check=None) -> walk.Step:
+    return walk.Step(uf, enter, via, uf.lineage[0].v, check)
 
 
-def walk_estimate(spark, d, n=4096, seed=7) -> DataFrame:
-    steps = walk_steps(spark, d)
-    return sampling.scaled_inverse(sampling.walks(steps, n, seed), sampling.lineage_of(steps).monomial(), n, [])
+def steps_col(spark, d):
+    return [_step(base(spark, d, "customer")), _step(base(spark, d, "orders"), "o_custkey", "c_custkey"), _step(base(spark, d, "lineitem"), "l_orderkey", "o_orderkey")]
+
+
+def steps_u1(spark, d):
+    """The start's predicate is in its index, the others are checked on the walk."""
+    return [
+        _step(base(spark, d, "customer").where("c_mktsegment = 'BUILDING'")),
+        _step(base(spark, d, "orders"), "o_custkey", "c_custkey", "o_orderdate > timestamp_ntz'1995-03-15'"),
+        _step(base(spark, d, "lineitem"), "l_orderkey", "o_orderkey", "l_shipdate < timestamp_ntz'1997-03-17'"),
+    ]
+
+
+def steps_u2(spark, d):
+    return [_step(u2(spark, d))]
+
+
+def steps_u3b(spark, d):
+    """A spanning path of the cyclic join; the closing equality of the two nations is a check."""
+    return [
+        _step(base(spark, d, "supplier")), _step(base(spark, d, "lineitem"), "l_suppkey", "s_suppkey"), _step(base(spark, d, "orders"), "o_orderkey", "l_orderkey"),
+        _step(base(spark, d, "customer"), "c_custkey", "o_custkey", "c_nationkey = s_nationkey"), _step(base(spark, d, "nation"), "n_nationkey", "s_nationkey"),
+    ]
+
+
+def steps_t9(spark, d):
+    return [
+        _step(base(spark, d, "part").where("p_name like '%ring%'")), _step(base(spark, d, "lineitem"), "l_partkey", "p_partkey"), _step(base(spark, d, "supplier"), "s_suppkey", "l_suppkey"),
+        _step(base(spark, d, "orders"), "o_orderkey", "l_orderkey"), _step(base(spark, d, "nation"), "n_nationkey", "s_nationkey"),
+    ]
+
+
+def steps_t14(spark, d):
+    li = base(spark, d, "lineitem").where("l_shipdate >= timestamp_ntz'1995-09-01' and l_shipdate < timestamp_ntz'1995-10-01'")
+    return [_step(li), _step(base(spark, d, "part"), "p_partkey", "l_partkey")]
+
+
+def steps_t19(spark, d):
+    """Very selective: nearly every walk is rejected by the last check."""
+    return [_step(base(spark, d, "lineitem")), _step(base(spark, d, "part"), "p_partkey", "l_partkey", DISJUNCTS)]
+
+
+STEPS = {"col": steps_col, "u1": steps_u1, "u2": steps_u2, "u3b": steps_u3b, "t9": steps_t9, "t14": steps_t14, "t19": steps_t19}
+
+
+def joined(steps) -> UncertainFrame:
+    """The walk's query evaluated whole."""
+    out = steps[0].frame
+    for s in steps[1:]:
+        on = F.expr(f"{s.via} = {s.enter}") if s.enter else F.lit(True)
+        out = out.join(s.frame, on)
+        out = out.where(s.check) if s.check else out
+    return out
+
+
+def walk_estimate(name, spark, d, n=4096, seed=7, digits=4) -> DataFrame:
+    by = WORKLOADS[name][1] if name in WORKLOADS else []
+    year = (lambda df: df.withColumn("o_year", F.year("o_orderdate"))) if "o_year" in by else None
+    return walk.estimate(STEPS[name](spark, d), by, n, seed, project=year, digits=digits)
+
+
+def walk_union(spark, d, n=2048, seed=7, mode="split", digits=4) -> DataFrame:
+    branches = [[_step(base(spark, d, "customer"))], [_step(base(spark, d, "supplier"))]]
+    return walk.union_estimate(branches, ["nationkey"], n, seed, [{"nationkey": "c_nationkey"}, {"nationkey": "s_nationkey"}], mode, digits)
 
 
 def chain_edges(spark, d) -> UncertainFrame:
     """Consecutive orders of a customer as undirected edges."""
-    from pyspark.sql import Window
-
     nxt = F.lead("o_orderkey").over(Window.partitionBy("o_custkey").orderBy("o_orderdate", "o_orderkey"))
     e = load(spark, d, "orders").select("o_orderkey", nxt.alias("n")).where("n is not null")
-    return annotate(e.select(F.least("o_orderkey", "n").alias("u"), F.greatest("o_orderkey", "n").alias("w")).distinct(), "edge", ["u", "w"])
+    return annotate(e.select(F.least("o_orderkey", "n").alias("u"), F.greatest("o_orderkey", "n").alias("w")).distinct(), "edge", ["u", "w"], unique=True)
 
 
 def hard_graph(edges: UncertainFrame, power: int) -> DataFrame:
@@ -133,7 +191,7 @@ def hard_graph(edges: UncertainFrame, power: int) -> DataFrame:
     With x an edge's probability, p and q its ends': one edge gives x p q. Of two edges, the same one counts once;
     two at a shared vertex share its probability, so per vertex the sum of the far halves is squared; the rest is independent.
     """
-    at = lambda c, n: __import__("expectra.functions.prob", fromlist=["grid"]).grid(42, "vertex", F.col(c).cast("string")).alias(n)
+    at = lambda c, n: P.grid(42, "vertex", F.col(c).cast("string")).alias(n)
     e = edges.df.select("u", "w", F.col("__p_edge").alias("x"), at("u", "p"), at("w", "q"))
     one = e.agg(F.sum(F.expr("x * p * q")).alias("em"))
     if power == 1:

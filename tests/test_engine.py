@@ -7,8 +7,8 @@ import duckdb
 import pytest
 from pyspark.sql import functions as F
 
-from expectra.operators import exact, sampling
-from expectra.operators.model import annotate
+from expectra.operators import anytime, bundles, exact, walk
+from expectra.operators.model import UncertainFrame, annotate
 from expectra.plans import registry, workloads
 
 SF = "/root/testdata/sf0.001"
@@ -62,19 +62,82 @@ def test_eager_needs_no_self_join(spark):
         exact.eager_side(workloads.self_join(spark, SF), ["c1"], "x")
 
 
-def test_walk_estimate_covers_the_truth(spark):
-    steps = workloads.walk_steps(spark, SF)
-    full = steps[0].frame.join(steps[1].frame, F.expr("c_custkey = o_custkey")).join(steps[2].frame, F.expr("o_orderkey = l_orderkey"))
-    truth = exact.expected_multiplicity(full, []).first()["em"]
-    est = workloads.walk_estimate(spark, SF, n=8192).first()
-    assert abs(est["em_hat"] - truth) < 5 * est["se"]
+@pytest.mark.parametrize("name", sorted(workloads.STEPS))
+def test_walk_estimate_covers_the_truth(spark, name):
+    steps = workloads.STEPS[name](spark, SF)
+    truth = exact.expected_multiplicity(workloads.joined(steps), []).first()["em"] or 0.0
+    est = walk.estimate(steps, [], 8192, 7).first()
+    assert abs(est["em_hat"] - truth) <= 5 * est["se"] + 1e-9
     assert est["s"] == 8192 and est["hits"] <= 8192
 
 
-def test_bundles_approach_the_truth(spark):
-    u = workloads.u2(spark, SF)
-    truth = exact.expected_multiplicity(u, []).first()["em"]
-    assert sampling.bundle_expectation(u, [], 200, 3).first()["em_hat"] == pytest.approx(truth, rel=0.05)
+def test_index_numbers_every_row_once_under_many_partitions(spark):
+    """Positions depend on the rows alone: no adaptive coalescing, eight partitions, a key with a third of all rows."""
+    keep = spark.conf.get("spark.sql.adaptive.coalescePartitions.enabled")
+    spark.conf.set("spark.sql.adaptive.coalescePartitions.enabled", "false")
+    try:
+        rows = spark.range(0, 9000, 1, 8).select("id", F.when(F.col("id") % 3 == 0, 0).otherwise(F.col("id") % 50).alias("k"))
+        for df in (rows, rows.repartition(5)):
+            whole = walk.index(df, [], "id").select("__pos", "__d").toPandas()
+            assert sorted(whole["__pos"]) == list(range(1, 9001)) and set(whole["__d"]) == {9000}
+        a, b = ({(r["id"], r["__pos"], r["__d"]) for r in walk.index(df, ["k"], "id").collect()} for df in (rows, rows.repartition(3, "id")))
+        assert a == b and len(a) == 9000
+    finally:
+        spark.conf.set("spark.sql.adaptive.coalescePartitions.enabled", keep)
+
+
+def test_stored_indexes_give_the_same_walks(spark, tmp_path):
+    steps = workloads.steps_u1(spark, SF)
+    plain = walk.walks(steps, 500, 3).select("walk_id", "inv_prob", "o_orderkey").toPandas().sort_values("walk_id")
+    stored = walk.walks(walk.prepare(steps, str(tmp_path), buckets=8), 500, 3).select("walk_id", "inv_prob", "o_orderkey").toPandas().sort_values("walk_id")
+    assert len(plain) and plain.values.tolist() == stored.values.tolist()
+
+
+def test_weighted_walks_have_no_dead_ends_and_one_probability(spark):
+    steps = workloads.steps_col(spark, SF)
+    n = workloads.joined(steps).df.count()
+    got = walk.weighted_walks(steps, 400, 5).toPandas()
+    assert len(got) == 400 and set(got["inv_prob"]) == {float(n)}
+
+
+def test_walk_orders_and_support(spark):
+    c, o, li = workloads.steps_col(spark, SF)
+    orders = walk.chain_orders([c, o, li], {(0, 1): ("c_custkey", "o_custkey"), (1, 2): ("o_orderkey", "l_orderkey")})
+    assert len(orders) == 4  # every order in which each table touches one before it
+    best = walk.choose_order(spark, orders[:2], trial=50)
+    assert sorted(k for _, k in best) == [0, 1]
+    steps = workloads.steps_t14(spark, SF)
+    answers = exact.expected_multiplicity(workloads.joined(steps), ["p_type"])
+    assert walk.missing_support(walk.walks(steps, 2000, 1), answers, ["p_type"]).count() == 0
+
+
+def test_uneven_union_and_naive_samples(spark):
+    truth = exact.expected_multiplicity(workloads.union_all(spark, SF), []).first()["em"]
+    for mode in ("split", "mix"):
+        total = workloads.walk_union(spark, SF, mode=mode, digits=None).agg(F.sum("em_hat")).first()[0]
+        assert total == pytest.approx(truth, rel=0.2)
+
+
+def test_anytime_drops_no_answer_and_stops_only_on_evidence(spark, tmp_path):
+    spark.sparkContext.setCheckpointDir(str(tmp_path))
+    plan = walk.prepare(workloads.steps_t14(spark, SF))
+    got = anytime.reports(walk.walks(plan, 600, 7), plan.monomial, ["p_type"], 100, 6).toPandas()
+    assert got["p_type"].notna().all() and set(got.groupby("p_type").size()) == {6}
+    none = walk.prepare([workloads._step(workloads.u2(spark, SF).where("false"))])
+    seen = list(anytime.run(none, [], 1, budget_s=3, every_s=0, batch=64, target=0.5, upper=10.0))
+    assert len(seen) > 2  # no hit is no evidence: runs until the budget ends
+    last = seen[-1][1].first()
+    assert last["hits"] == 0 and last["hi"] > 0
+    met = list(anytime.run(plan, [], 1, budget_s=60, every_s=0, batch=2048, target=0.2))
+    assert met[-1][0] < 60 and met[-1][1].first()["hits"] >= 30
+
+
+@pytest.mark.parametrize("name", ["u1", "u3b"])
+def test_bundles_equal_worlds_as_rows(spark, name):
+    make, by = workloads.WORKLOADS[name]
+    a = bundles.expected(make(spark, SF, bundles.base_with(workloads.base, 70, 5)), by, 70)
+    b = bundles.expected_rows(make(spark, SF), by, 70, 5)
+    assert sorted(map(tuple, a.collect())) == sorted(map(tuple, b.collect()))
 
 
 def test_pairs_of_edges_by_brute_force(spark):
@@ -95,5 +158,86 @@ def test_pairs_of_edges_by_brute_force(spark):
 
 
 def test_sample_sizes():
-    assert sampling.sample_size(0.05, 0.03) == 3360
-    assert sampling.sample_size(0.05, 0.03, tight=True) == 840
+    assert anytime.sample_size(0.05, 0.03) == 3360
+    assert anytime.sample_size(0.05, 0.03, tight=True) == 840
+    assert anytime.forecast(10.0, 100.0, 0.1) > anytime.forecast(10.0, 100.0, 0.2)
+    assert anytime.report_interval(0.2, 7) == 0.7
+
+
+def test_variables_name_one_tuple_each(spark):
+    li = spark.read.parquet(f"{SF}/lineitem.parquet")
+    with pytest.raises(ValueError):
+        annotate(li, "lineitem", ["l_orderkey", "l_linenumber"])
+    rows = [("a|b", "c", None), ("a", "b|c", None), (None, "z", None), ("z", None, None), ("\\N", "z", None), ("a\\", "b", None)]
+    uf = annotate(spark.createDataFrame(rows, "x string, y string, z int"), "r", ["x", "y"])
+    assert uf.df.select("__v_r").distinct().count() == len(rows)
+    times = spark.sql("select timestamp'2020-01-01 01:00:00' as t union all select timestamp'2020-01-01 02:00:00'")
+    assert annotate(times, "e", ["t"]).df.select("__v_e").distinct().count() == 2
+
+
+def test_refusals_and_joins_with_certain_tables(spark):
+    from expectra.operators.model import UnsupportedQueryError
+
+    uf = workloads.base(spark, SF, "supplier")
+    for bad in (uf.distinct, lambda: uf.except_all(uf), lambda: uf.intersect(uf), lambda: uf.outer_join(uf, "x"), lambda: uf.anti_join(uf, "x"), lambda: uf.lookup(uf.df, "s_suppkey", "full")):
+        with pytest.raises(UnsupportedQueryError):
+            bad()
+    names = spark.read.parquet(f"{SF}/nation.parquet").withColumnRenamed("n_nationkey", "s_nationkey")
+    assert uf.lookup(names, "s_nationkey").lineage == uf.lineage
+    renamed = workloads.base(spark, SF, "nation").project(F.col("n_nationkey").alias("s_nationkey"), "n_name")
+    natural = uf.natural_join(renamed)
+    assert natural.df.count() == uf.df.count() and natural.columns.count("s_nationkey") == 1
+
+
+def test_sql_function_equals_column_expression(spark):
+    exact.register_sql(spark)
+    uf = workloads.self_join(spark, SF)
+    both = uf.df.withColumn("m", exact.monomial_array(uf)).select(uf.monomial().alias("a"), F.expr("monomial_prob(m)").alias("b"))
+    assert both.where("a <> b").isEmpty()
+
+
+def test_random_databases_by_their_worlds(spark):
+    """200 small databases at once: self-joins, joins and unions against an evaluation of every world in plain Python."""
+    import random
+
+    rng, r_rows, s_rows = random.Random(4), [], []
+    for db in range(200):
+        r_rows += [(db, i, rng.randrange(3), rng.randrange(3), rng.randrange(9) / 8) for i in range(rng.randint(0, 4))]
+        s_rows += [(db, i, rng.randrange(3), rng.randrange(9) / 8) for i in range(rng.randint(0, 4))]
+    r, s = spark.createDataFrame(r_rows, "db int, i int, a int, b int, q double"), spark.createDataFrame(s_rows, "db int, j int, c int, q2 double")
+
+    def use(df, name, key, alias, *cols):
+        return annotate(df, name, ["db", key], alias=alias, mode="column", column=df.columns[-1], unique=True).project("db", *cols)
+
+    r1, r2 = use(r, "r", "i", "r1", "a", "b"), use(r, "r", "i", "r2", F.col("a").alias("a2"), F.col("b").alias("b2"))
+    s1 = use(s, "s", "j", "s1", "c")
+    on = lambda x, y, c: UncertainFrame(x.df.join(y.df.withColumnRenamed("db", "db2"), F.expr(f"db = db2 and {c}")).drop("db2"), x.lineage + y.lineage)
+    shapes = {
+        "join": on(r1, s1, "b = c").project("db", F.col("a").alias("x")), "self": on(r1, r2, "b = a2").project("db", F.col("a").alias("x")),
+        "three": on(on(r1, r2, "b = a2"), s1, "c = b2").project("db", F.col("a").alias("x")),
+        "union": r1.project("db", F.col("a").alias("x")).union(s1.project("db", F.col("c").alias("x"))),
+    }
+    plain = {
+        "join": lambda R, S: [a for _, a, b in R for _, c in S if b == c], "self": lambda R, S: [a for _, a, b in R for _, a2, _ in R if b == a2],
+        "three": lambda R, S: [a for _, a, b in R for _, a2, b2 in R if b == a2 for _, c in S if c == b2], "union": lambda R, S: [a for _, a, _ in R] + [c for _, c in S],
+    }
+    for name, uf in shapes.items():
+        got = {(x["db"], x["x"]): x["em"] for x in exact.expected_multiplicity(uf, ["db", "x"]).collect()}
+        for db in range(200):
+            R, S = [(x[1], x[2], x[3], x[4]) for x in r_rows if x[0] == db], [(x[1], x[2], x[3]) for x in s_rows if x[0] == db]
+            want = {}
+            for w in range(1 << (len(R) + len(S))):
+                pr = 1.0
+                for i, x in enumerate([*R, *S]):
+                    pr *= x[-1] if w >> i & 1 else 1 - x[-1]
+                if pr:
+                    for x in plain[name]([y[:3] for i, y in enumerate(R) if w >> i & 1], [y[:2] for i, y in enumerate(S, len(R)) if w >> i & 1]):
+                        want[x] = want.get(x, 0) + pr
+            for x in range(3):
+                assert got.get((db, x), 0.0) == pytest.approx(want.get(x, 0.0), abs=1e-9), (name, db, x)
+
+
+def test_worlds_of_a_query_equal_its_lineage(spark):
+    u = UncertainFrame(workloads.base(spark, SF, "region").df, workloads.base(spark, SF, "region").lineage).project(F.length("r_name").alias("n"))
+    a = {r["n"]: r["em"] for r in exact.expected_by_worlds(u, ["n"]).collect()}
+    assert a == pytest.approx({r["n"]: r["em"] for r in exact.expected_multiplicity(u, ["n"]).collect()})

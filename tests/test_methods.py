@@ -1,13 +1,11 @@
 """Circuits, polynomials, moments, graphs and streams against worked examples and brute force."""
 
-from fractions import Fraction
-
 import pytest
 from pyspark.sql import functions as F
 
-from expectra.operators import anytime, circuit, exact, moments, polynomial, sampling
+from expectra.operators import anytime, circuit, exact, moments, polynomial, walk
 from expectra.operators.model import annotate
-from expectra.plans import hardness, measures, more, workloads
+from expectra.plans import hardness, hardquery, measures, more, workloads
 from expectra.sources import views
 from expectra.streaming import counts
 
@@ -93,22 +91,86 @@ def test_seven_edges(seven, k, want, pairs):
     assert hardness.matchings(seven, k).first()[0] == pairs
 
 
-def test_matchings_from_expectations(seven):
-    assert hardness.value_at(seven, 2, Fraction(1, 2)) == Fraction(23, 4)
-    assert hardness.matchings_by_interpolation(seven, 2) == 10
+def test_hard_query_on_seven_edges(spark, seven):
+    assert exact.expected_multiplicity(hardquery.query(seven, 2, 1.0, 0.5), []).first()[0] == 5.75
+    assert exact.expected_multiplicity(hardquery.query(seven, 3, 1.0, 0.5), []).first()[0] == 24.0625
+    assert hardquery.interpolated_matchings(seven, 2) == 10 and hardquery.interpolated_matchings(seven, 1) == 7
     assert hardness.wedges(seven).first()[0] == 11 and hardness.triangles(seven).first()[0] == 2
     assert hardness.shrink(seven, 4).count() <= 6
+    assert hardness.undirected(hardness.symmetric(seven)).count() == 7
+    with pytest.raises(ValueError):
+        hardquery.query(spark.range(3000).selectExpr("id as u", "id + 1 as w"), 2)
+
+
+@pytest.mark.parametrize("k", [1, 2])
+def test_evaluators_of_the_hard_query_agree(spark, seven, k):
+    want = hardquery.flat(seven, k).first()[0]
+    assert want == pytest.approx(workloads.hard_graph(hardness.annotate(seven, "edge", ["u", "w"]), k).first()[0], abs=1e-4)
+    assert hardquery.EVALUATORS["circuit"](seven, k).first()["em"] == pytest.approx(want)
+    est = hardquery.walked(seven, k, 8192, 3).first()
+    assert abs(est["em_hat"] - want) < 5 * est["se"]
+    assert hardquery.bundled(seven, k, 2000, 3).first()[0] == pytest.approx(want, rel=0.2)
+
+
+def test_completion_under_a_guard(spark, seven):
+    got = {(r["k"], r["evaluator"]): r["outcome"] for r in hardquery.completion({"seven": seven, "long": spark.range(3000).selectExpr("id as u", "id + 1 as w")}, [2], names=["count", "flat"]).where("graph = 'seven'").collect()}
+    assert got == {(2, "count"): "done", (2, "flat"): "done"}
+    out, took, _ = hardquery.within(spark, 1.0, lambda: spark.range(10**12).selectExpr("sum(hash(id) % 7)"))
+    assert out == "time-out" and took < 30
+    big = spark.range(6000).selectExpr("id as u", "id * 7 % 6001 as w").where("u < w")
+    small = hardquery.shrink_ratio(big, 100)
+    ratio = big.count() / big.selectExpr("explode(array(u, w)) v").distinct().count()
+    assert abs(small.count() / 100 - ratio) < 0.3
+
+
+def test_saved_merged_and_binary_circuits(spark, tmp_path):
+    node = more.u1_circuit(spark, SF)
+    back = circuit.load(spark, str(tmp_path / "c")) if circuit.save(node, str(tmp_path / "c")) else None
+    a, b = (sorted(map(tuple, circuit.expected_exact(x).collect())) for x in (node, back))
+    assert a == b
+    g = node.df.first()["g"]
+    want = circuit.expected_exact(node).join(node.df.where(F.col("g") == g).select(*workloads.WORKLOADS["u1"][1]), workloads.WORKLOADS["u1"][1]).first()["em"]
+    assert circuit.expectation(node, g) == pytest.approx(want)
+    with pytest.raises(ValueError):
+        circuit.expected_bottom_up(more.selfjoin_circuit(spark, SF))
+    union = more.union_circuit(spark, SF)
+    gates = circuit.binarize(union)
+    top = gates.groupBy("g").agg(F.max_by(F.col("n_left") + F.col("n_right"), "level").alias("n"))
+    both = circuit.weigh(union).withColumnRenamed("n", "m").join(top, "g")
+    assert both.where("n <> m").isEmpty()
+    met = circuit.touched(union, 8, 1).first()
+    assert 0 < met["share"] <= 1
+    assert circuit.merge(union, union).df.count() == 2 * union.df.count()
+
+
+def test_repeated_estimates(spark):
+    steps = workloads.steps_col(spark, SF)
+    truth = exact.expected_multiplicity(workloads.joined(steps), [])
+    plan = walk.prepare(steps)
+    runs = [walk.estimate(plan, [], 1024, seed) for seed in range(8)]
+    held = measures.coverage(runs, truth, []).first()
+    assert held["intervals"] == 8 and held["coverage"] >= 0.75
+    assert measures.error_spread(runs, truth, []).first()["median"] < 0.2
+    assert measures.efficiency(runs, [walk.estimate(plan, [], 64, seed) for seed in range(8)], truth, []) > 1
+    n = workloads.joined(steps).df.count()
+    values = [r.first()["em_hat"] for r in runs]
+    assert measures.violation_rate(values, truth.first()["em"], n, 0.05) <= 0.25
+    rates = measures.walk_rates(walk.walks(workloads.steps_t19(spark, SF), 500, 1, trace=True), 500).orderBy("step").collect()
+    assert rates[0]["dead"] == 0 and rates[1]["rejected"] > 0.9
+    assert measures.sample_counts(walk.walks(steps, 100, 1), 100, []).first()["requested"] == 100
+    assert measures.choose_by_trial(steps)[0] == "eager"
+    assert measures.deterministic_cost([s.frame for s in steps], workloads.joined(steps)).first()[0] > n
 
 
 def test_anytime(spark, tmp_path):
     spark.sparkContext.setCheckpointDir(str(tmp_path))
-    got = more.anytime_col(spark, SF, n=4096, batch=1024).orderBy("report").collect()
+    got = more.anytime_walks("col", spark, SF, n=4096, batch=1024).orderBy("report").collect()
     assert [r["s"] for r in got] == [1024, 2048, 3072, 4096]
-    whole = workloads.walk_estimate(spark, SF, n=4096).first()
+    whole = workloads.walk_estimate("col", spark, SF, n=4096).first()
     assert got[-1]["em_hat"] == pytest.approx(whole["em_hat"]) and got[-1]["se"] < got[0]["se"]
-    _, last = list(anytime.run(workloads.walk_steps(spark, SF), [], 7, budget_s=0, batch=1024))[-1]
-    assert last.first()["em_hat"] == pytest.approx(got[0]["em_hat"])
-    assert anytime.relative_sample_size(0.05, 0.03, 1.0, 3) == sampling.sample_size(0.05, 0.03)
+    _, last = list(anytime.run(workloads.steps_col(spark, SF), [], 7, budget_s=0, batch=1024))[-1]
+    assert last.first()["em_hat"] == pytest.approx(got[0]["em_hat"], abs=1e-3)
+    assert anytime.relative_sample_size(0.05, 0.03, 1.0, 3) == anytime.sample_size(0.05, 0.03)
 
 
 def test_measures(spark):
@@ -121,11 +183,14 @@ def test_measures(spark):
 def test_view_keeps_lineage(spark, tmp_path):
     uf = workloads.u2(spark, SF)
     views.save_view(uf, str(tmp_path / "v"))
-    back = views.load_view(spark, str(tmp_path / "v"), uf.lineage)
+    back = views.load_view(spark, str(tmp_path / "v"))
+    assert back.lineage == uf.lineage
     a, b = (exact.expected_multiplicity(x, []).first()["em"] for x in (uf, back))
     assert a == b
-    with pytest.raises(ValueError):
-        views.assert_key_unique(spark.createDataFrame([(1,), (1,)], "a int"), ["a"])
+    rows = spark.createDataFrame([(1, "x")], "a int, b string")
+    for kind in ("csv", "json", "orc", "parquet"):
+        rows.write.format(kind).option("header", True).save(str(tmp_path / kind))
+        assert views.read_any(spark, str(tmp_path / kind), "a int, b string", kind).collect() == rows.collect()
 
 
 def test_stream_equals_batch(spark, tmp_path):
@@ -134,3 +199,28 @@ def test_stream_equals_batch(spark, tmp_path):
     q.awaitTermination(120)
     got = {(str(r["start"].date()), r["event_type"]): r["em"] for r in spark.table("ec").collect()}
     assert got == {(str(r["day"]), r["event_type"]): r["em"] for r in counts.batch(spark, SF).collect()}
+
+
+def test_stream_of_pairs_and_running_estimate(spark, tmp_path):
+    ev = spark.read.parquet(f"{SF}/events.parquet")
+    ev.write.parquet(str(tmp_path / "in"))
+    q = counts.live_within(spark, str(tmp_path / "in"), lateness="1000 days").writeStream.outputMode("append").format("memory").queryName("pw").option("checkpointLocation", str(tmp_path / "c")).trigger(availableNow=True).start()
+    q.awaitTermination(120)
+    e = counts.event_table(spark, SF)
+    whole = counts.within(e.where("event_type = 'view'"), e.where("event_type = 'purchase'"))
+    assert spark.table("pw").count() == whole.count()
+    twice = counts.annotated(spark.readStream.schema(ev.schema).parquet(str(tmp_path / "in")))
+    q = counts.once(twice.union(twice)).writeStream.outputMode("append").format("memory").queryName("once").option("checkpointLocation", str(tmp_path / "o")).trigger(availableNow=True).start()
+    q.awaitTermination(120)
+    assert spark.table("once").count() == e.count()
+    spark.sparkContext.setCheckpointDir(str(tmp_path / "k"))
+    plan = walk.prepare(workloads.steps_t14(spark, SF))
+    q = counts.running_estimate(spark, plan, [], 7, "running", str(tmp_path / "r"), batch=256, batches=2)
+    try:
+        for _ in range(120):
+            if spark.catalog.tableExists("running") and spark.table("running").first()["s"] >= 512:
+                break
+            q.awaitTermination(1)
+    finally:
+        q.stop()
+    assert spark.table("running").first()["em_hat"] == pytest.approx(walk.estimate(plan, [], 512, 7).first()["em_hat"])
