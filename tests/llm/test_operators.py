@@ -126,7 +126,7 @@ def test_nearest_is_exact():
     m = toxicity.Neighbours(rows, k=7)
     v = m.vector(Counter({b"bad": 2, b"worse": 1}))
     ids, sims = m.nearest(v)
-    full = m.weights[:, list(v)] @ np.array(list(v.values()))
+    full = m.weights[:, v[0]] @ v[1]
     assert np.allclose(np.sort(full)[::-1][:7], sims)
     assert m.score(b"bad worse") > 0.5 > m.score(b"") and toxicity.Neighbours([]).score(b"x") == 0
 
