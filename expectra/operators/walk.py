@@ -61,8 +61,13 @@ def fanout(df: DataFrame, key: list[str]) -> DataFrame:
 
 def store_index(df: DataFrame, key: list[str], order: str, path: str, buckets: int = 256) -> DataFrame:
     """The index written once, in folders by a hash of the key and sorted by key inside: a batch of walks, joined on the
-    hash as well, reads the folders it touches only (dynamic partition pruning)."""
-    rows = index(df, key, order).withColumn("__bucket", bucket_of([F.col(k) for k in key], buckets))
+    hash as well, reads the folders it touches only (dynamic partition pruning). With ``buckets`` of 0 it is one sorted folder."""
+    rows = index(df, key, order)
+    if not buckets:  # one folder, by ranges of the key: row groups are skipped by their bounds
+        order_by = [*key, "__pos"]
+        rows.repartitionByRange(*order_by).sortWithinPartitions(*order_by).write.mode("overwrite").parquet(path)
+        return df.sparkSession.read.parquet(path)
+    rows = rows.withColumn("__bucket", bucket_of([F.col(k) for k in key], buckets))
     rows.repartition("__bucket").sortWithinPartitions("__bucket", *key, "__pos").write.mode("overwrite").partitionBy("__bucket").parquet(path)
     return df.sparkSession.read.parquet(path)
 
@@ -88,8 +93,9 @@ class Prepared:
         return self.lineage.monomial()
 
 
-def prepare(steps: list[Step], folder: str | None = None, buckets: int = 256) -> Prepared:
-    """With a ``folder`` (shared by driver and executors) the indexes are written there."""
+def prepare(steps: list[Step], folder: str | None = None, buckets: int = 0) -> Prepared:
+    """With a ``folder`` (shared by driver and executors) the indexes are written there. Buckets pay for very large tables; each
+    pruned join makes the plan longer."""
     keys = [[s.enter] if s.enter else [] for s in steps]
     if folder is None:
         return Prepared(tuple(steps), tuple(index(s.frame.df, k, s.order) for s, k in zip(steps, keys)))
