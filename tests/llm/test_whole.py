@@ -3,6 +3,7 @@
 import random
 import zlib
 
+import numpy as np
 from pyspark.sql import functions as F
 
 from expectra.llm import common, language, maxent, sharding, toxicity
@@ -64,3 +65,17 @@ def test_sharding_searches_the_fullest_bucket():
     for p, _ in arcs:  # the last hash before or at each point is found within the look-ahead
         start = first[p // (sharding.RING // sharding.BUCKETS)]
         assert any(arcs[start + k][0] >= p for k in range(fullest + 1) if start + k < len(arcs))
+
+
+def test_maxent_sends_a_bounded_model_however_many_words():
+    for types in (0, 10**3, 10**6, 10**8, 10**11, 10**14):
+        layout = maxent.Layout.of(maxent.HEAD, types)
+        assert 32**layout.common >= maxent.HEAD and 32**layout.rare <= 32**maxent.DEEPEST
+        assert all(layout.nodes(k) * layout.band(k) <= 1 << maxent.MOST for k in range(layout.levels))
+
+
+def test_maxent_model_survives_sending():
+    rows = (1 << 20) // maxent.CLASSES + 3  # more than one block
+    w = np.random.default_rng(1).normal(size=(rows, maxent.CLASSES)).astype(np.float16).astype(np.float32)
+    got, bias = maxent.unpack(maxent.pack(w, [w[:1]]))
+    assert np.array_equal(got, w) and np.array_equal(bias[0], w[:1])
