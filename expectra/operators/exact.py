@@ -49,26 +49,32 @@ def expected_rollup(uf: UncertainFrame, by: list[str], how: str = "rollup", sets
 
 
 def push_expectation(parts: list[UncertainFrame], on: list[tuple[str, str]], by: list[str]) -> DataFrame:
-    """Eager evaluation of a chain join without self-joins: from the last table to the first, each is summed per join key and
-    answer columns before it is joined, so no join makes more rows than it has keys. ``on`` has (column of an earlier table, column
-    of the next)."""
+    """Eager evaluation of a tree of joins without self-joins: from the last table to the first, each is summed per join key and
+    answer columns before it is joined, so no join makes more rows than its keys and answers ask for. ``on[i]`` has a column of one
+    earlier table and one of table ``i + 1``. The first table is not summed before its joins: let it be the largest."""
     names = [b.relation for p in parts for b in p.lineage]
     if len(set(names)) != len(names):
         raise ValueError("a table occurs twice; use expected_multiplicity")
-
-    def summed(df: DataFrame, keep: list[str]) -> DataFrame:
-        return df.groupBy(*dict.fromkeys(keep)).agg(F.sum("__x").alias("__x"))
-
-    done = None
-    for i in range(len(parts) - 1, -1, -1):
-        df = parts[i].df.withColumn("__x", parts[i].monomial())
-        if done is not None:
-            a, b = on[i]
-            done = done.withColumnsRenamed({"__x": "__y", b: "__key"})
-            df = df.join(done, F.col(a) == F.col("__key")).withColumn("__x", F.col("__x") * F.col("__y"))
-        enter = [on[i - 1][1]] if i else []
-        done = summed(df, enter + [c for c in by if c in df.columns])
-    return done.select(*by, F.col("__x").alias("em"))
+    below: dict[int, list[int]] = {}
+    for i, (a, _) in enumerate(on, 1):
+        owners = [j for j in range(i) if a in parts[j].columns]
+        if len(owners) != 1:
+            raise ValueError(f"{a} must be a column of one earlier table")
+        below.setdefault(owners[0], []).append(i)
+    if len(on) != len(parts) - 1:
+        raise ValueError("every table but the first needs one join")
+
+    def summed(i: int, enter: list[str]) -> DataFrame:
+        df, keep = parts[i].df.withColumn("__x", parts[i].monomial()), [c for c in by if c in parts[i].columns]
+        for j in below.get(i, []):
+            a, b = on[j - 1]
+            side = summed(j, [b])
+            keep += [c for c in by if c in side.columns and c not in keep]
+            side = side.select(F.col(b).alias("__key"), F.col("__x").alias("__y"), *[c for c in by if c in side.columns])
+            df = df.join(side, F.col(a) == F.col("__key")).withColumn("__x", F.col("__x") * F.col("__y")).drop("__key", "__y")
+        return df.groupBy(*dict.fromkeys(enter + keep)).agg(F.sum("__x").alias("__x"))
+
+    return summed(0, []).select(*by, F.col("__x").alias("em"))
 
 
 def expected_by_worlds(uf: UncertainFrame, by: list[str], max_vars: int = 16) -> DataFrame:

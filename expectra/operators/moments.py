@@ -29,6 +29,16 @@ def power_of_key(uf: UncertainFrame, key: list[str], m: int) -> DataFrame:
     return sums.select(*key, moments[m].alias("em"))
 
 
+def power_beside(center: UncertainFrame, arms: UncertainFrame, on: tuple[str, str], m: int, by: list[str]) -> DataFrame:
+    """Expected multiplicity of ``center`` joined with ``m`` aliases of one other table, without their m-tuples: the moment of each
+    key's count is worked out before the join. ``on`` has the columns of ``center`` and of ``arms``; ``by`` is of ``center``."""
+    if {b.relation for b in center.lineage} & {b.relation for b in arms.lineage}:
+        raise ValueError("both sides use one table")
+    sums = power_of_key(arms, [on[1]], m).select(F.col(on[1]).alias("__key"), F.col("em").alias("__m"))
+    rows = center.df.withColumn("__x", center.monomial()).join(sums, F.col(on[0]) == F.col("__key"))
+    return rows.groupBy(*by).agg(F.sum(F.col("__x") * F.col("__m")).alias("em"))
+
+
 def annotate_block(df: DataFrame, relation: str, block: str, alternative: str, p: str, alias: str | None = None) -> UncertainFrame:
     """Alternatives of one block exclude each other; the variable is (block, alternative)."""
     base = Base(alias or relation, relation)

@@ -57,6 +57,18 @@ def pushed_u1(spark, d):
     return exact.push_expectation([c, o, li], [("c_custkey", "o_custkey"), ("o_orderkey", "l_orderkey")], W.WORKLOADS["u1"][1])
 
 
+def pushed_t9(spark, d):
+    """The planner's eager tree, lineitem in its middle."""
+    o = W.base(spark, d, "orders").project("o_orderkey", F.year("o_orderdate").alias("o_year"))
+    parts = [W.base(spark, d, "lineitem"), W.base(spark, d, "part").where("p_name like '%ring%'"), W.base(spark, d, "supplier"), o, W.base(spark, d, "nation")]
+    return exact.push_expectation(parts, [("l_partkey", "p_partkey"), ("l_suppkey", "s_suppkey"), ("l_orderkey", "o_orderkey"), ("s_nationkey", "n_nationkey")], W.WORKLOADS["t9"][1])
+
+
+def pushed_t14(spark, d):
+    li = W.base(spark, d, "lineitem").where("l_shipdate >= timestamp_ntz'1995-09-01' and l_shipdate < timestamp_ntz'1995-10-01'")
+    return exact.push_expectation([li, W.base(spark, d, "part")], [("l_partkey", "p_partkey")], W.WORKLOADS["t14"][1])
+
+
 def regions(spark, d):
     uf = W.base(spark, d, "supplier").join(W.base(spark, d, "nation"), F.expr("s_nationkey = n_nationkey")).join(W.base(spark, d, "region"), F.expr("n_regionkey = r_regionkey"))
     return uf
@@ -128,7 +140,12 @@ QUERIES |= {
     "graph_trans_k1": lambda s, d: W.hard_graph(hardness.trans_edges(s, d), 1), "graph_trans_k2": lambda s, d: W.hard_graph(hardness.trans_edges(s, d), 2),
     "graph_trans_coefficients": lambda s, d: hardness.coefficients(hardness.trans_edges(s, d).df, 2), "graph_trans_matchings": lambda s, d: hardness.matchings(hardness.trans_edges(s, d).df, 2),
     "graph_symmetric_chain": lambda s, d: hardness.symmetric(W.chain_edges(s, d).df).agg(F.count(F.lit(1)).alias("edges"), F.sum((F.col("u") < F.col("w")).cast("long")).alias("ascending")),
-    "eager_t9": eager_t9, "pushed_u1": pushed_u1, "em_t19x": lambda s, d: exact.expected_multiplicity(t19x(s, d), []),
+    "eager_t9": eager_t9, "pushed_u1": pushed_u1, "pushed_t9": pushed_t9, "pushed_t14": pushed_t14,
+    "em_selfjoin_coorder": lambda s, d: exact.expected_multiplicity(W.pairs_in_orders(s, d), ["o_orderpriority"]),
+    "em_cumulant_coorder": lambda s, d: moments.power_beside(W.base(s, d, "orders"), W.base(s, d, "lineitem"), ("o_orderkey", "l_orderkey"), 2, ["o_orderpriority"]),
+    "unc_u1": lambda s, d: W.uncertain_attributes("u1", "orders", s, d), "unc_u2": lambda s, d: W.uncertain_attributes("u2", "lineitem", s, d),
+    "unc1_u2": lambda s, d: W.uncertain_attributes("u2", "lineitem", s, d, share=0.01), "unc_u3b": lambda s, d: W.uncertain_attributes("u3b", "orders", s, d, digits=4),
+    "em_t19x": lambda s, d: exact.expected_multiplicity(t19x(s, d), []),
     "em_rollup_regions": lambda s, d: exact.expected_rollup(regions(s, d), ["r_name", "n_name"]),
     "em_cube_t9": lambda s, d: exact.expected_rollup(year_text(W.t9(s, d)), ["n_name", "o_year"], "cube"),
     "em_sets_t9": lambda s, d: exact.expected_rollup(year_text(W.t9(s, d)), ["n_name", "o_year"], "sets", [["n_name"], ["o_year"]]),
@@ -239,7 +256,23 @@ def sql(known: dict[str, str], p, graph, cases) -> dict[str, str]:
         for k in sizes:
             q = replay.bundles(source, where, {t: (keys[t], p(t)) for t in tables}, k, 5, by)
             out[f"bundles{k}_{name}"] = q
-    out["eager_t9"], out["pushed_u1"] = known["em_t9"], known["em_u1"]
+    out["eager_t9"], out["pushed_u1"], out["pushed_t9"], out["pushed_t14"] = known["em_t9"], known["em_u1"], known["em_t9"], known["em_t14"]
+    one = lambda x: f"(select l_orderkey, {p('lineitem')} as {x}, {li().variable} as v{x} from lineitem)"
+    out["em_selfjoin_coorder"] = f"select o_orderpriority, sum({p('orders')} * x * case when vx = vy then 1.0::double else y end) as em from orders, {one('x')} a, {one('y')} b where o_orderkey = a.l_orderkey and o_orderkey = b.l_orderkey group by 1"
+    out["em_cumulant_coorder"] = out["em_selfjoin_coorder"]
+
+    def alternatives(name, column, key, share):
+        """The table with its column's alternatives and their chance q."""
+        at = lambda tag: f"{h(f'{chr(39)}42:{tag}:{chr(39)} || {key}')} % 1000000"
+        numbered = f"select *, case when {at('pick')} < {int(share * 1_000_000)} then 2 + {at('many')} % 3 else 1 end as n from {name}"
+        return f"(select * exclude ({column}, n), {column} + unnest(range(n)) as {column}, 1.0 / n as q from ({numbered})) {name}"
+
+    for case, name, column, key, share, digits in (("unc_u1", "orders", "o_custkey", "o_orderkey", 0.1, 6), ("unc_u2", "lineitem", "l_quantity", li().variable, 0.1, 6), ("unc1_u2", "lineitem", "l_quantity", li().variable, 0.01, 6), ("unc_u3b", "orders", "o_custkey", "o_orderkey", 0.1, 4)):
+        by = W.WORKLOADS[case.split("_")[1]][1]
+        source, where, tables = cases[case.split("_")[1]]
+        terms = " * ".join("q" if t == name else p(t) for t in tables)
+        source = ", ".join(alternatives(t, column, key, share) if t == name else t for t in source.split(", "))
+        out[case] = f"select {', '.join(by)}, round(sum({terms}), {digits}) as em from {source} where {where} group by {', '.join(by)}"
     out["em_t19x"] = f"select sum({p('lineitem')} * {p('part')}) as em from lineitem, part where p_partkey = l_partkey and p_brand = 'Brand#12' and l_quantity between 1 and 11 and p_size between 1 and 5"
     m = " * ".join(p(t) for t in ("supplier", "nation", "region"))
     out["em_rollup_regions"] = f"select r_name, n_name, grouping_id(r_name, n_name)::bigint as level, sum({m}) as em from supplier, nation, region where s_nationkey = n_nationkey and n_regionkey = r_regionkey group by rollup (r_name, n_name)"

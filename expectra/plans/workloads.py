@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions import prob as P
-from ..operators import exact, walk
+from ..operators import exact, moments, walk
 from ..operators.model import Base, UncertainFrame, annotate
 from ..sources.tables import KEYS, load
 
@@ -85,6 +85,39 @@ def union_all(spark, d):
     return base(spark, d, "customer").project(F.col("c_nationkey").alias("nationkey")).union(base(spark, d, "supplier").project(F.col("s_nationkey").alias("nationkey")))
 
 
+#: Uncertain attributes: the column of each table that has alternatives.
+ATTRIBUTES = {"orders": "o_custkey", "lineitem": "l_quantity"}
+
+
+def base_alternatives(table: str, share: float, most: int = 4):
+    """A ``base`` in which that share of a table's rows has 2 to ``most`` equally likely values of one column; such a row is
+    certain to be there with one of them. Other tables keep their uncertain rows."""
+
+    def made(spark, d, name, alias=None):
+        if name != table:
+            return base(spark, d, name, alias)
+        rows = load(spark, d, name).select(*USED[name])
+        rows = moments.make_alternatives(rows.withColumn("__block", P.key_text(rows, KEYS[name])), "__block", ATTRIBUTES[name], share, most)
+        uf = moments.annotate_block(rows, name, "__block", "alt_id", "alt_p", alias)
+        return uf.project(*USED[name])
+
+    return made
+
+
+def uncertain_attributes(name: str, table: str, spark, d, share: float = 0.1, digits: int = 6) -> DataFrame:
+    """Expected multiplicity of a workload where a column of ``table`` is uncertain."""
+    make, by = WORKLOADS[name]
+    uf = make(spark, d, base_alternatives(table, share))
+    return uf.df.groupBy(*by).agg(F.round(F.sum(moments.block_monomial(uf)), digits).alias("em"))
+
+
+def pairs_in_orders(spark, d) -> UncertainFrame:
+    """Orders with two aliases of their line items, an item with itself included."""
+    a = base(spark, d, "lineitem", "l1").project(F.col("l_orderkey").alias("k1"))
+    b = base(spark, d, "lineitem", "l2").project(F.col("l_orderkey").alias("k2"))
+    return base(spark, d, "orders").join(a, F.expr("o_orderkey = k1")).join(b, F.expr("o_orderkey = k2"))
+
+
 WORKLOADS = {
     "u1": (u1, ["o_orderkey", "o_orderdate", "o_orderpriority"]), "u2": (u2, ["l_extendedprice"]), "u3a": (u3a, ["supp_nation", "cust_nation"]), "u3b": (u3b, ["n_name"]),
     "t9": (t9, ["n_name", "o_year"]), "t14": (t14, ["p_type"]), "t19": (t19, []), "selfjoin": (self_join, ["c1"]), "union": (union_all, ["nationkey"]),

@@ -241,3 +241,18 @@ def test_worlds_of_a_query_equal_its_lineage(spark):
     u = UncertainFrame(workloads.base(spark, SF, "region").df, workloads.base(spark, SF, "region").lineage).project(F.length("r_name").alias("n"))
     a = {r["n"]: r["em"] for r in exact.expected_by_worlds(u, ["n"]).collect()}
     assert a == pytest.approx({r["n"]: r["em"] for r in exact.expected_multiplicity(u, ["n"]).collect()})
+
+
+def test_eager_tree_refuses_what_is_no_tree(spark):
+    o, li, p = (workloads.base(spark, SF, t) for t in ("orders", "lineitem", "part"))
+    with pytest.raises(ValueError, match="occurs twice"):
+        exact.push_expectation([o, workloads.base(spark, SF, "orders", "o2")], [("o_orderkey", "o_orderkey")], [])
+    with pytest.raises(ValueError, match="earlier table"):
+        exact.push_expectation([o, li, p], [("o_orderkey", "l_orderkey"), ("p_size", "p_partkey")], [])
+    with pytest.raises(ValueError, match="one join"):
+        exact.push_expectation([o, li, p], [("o_orderkey", "l_orderkey")], [])
+
+
+def test_alternatives_keep_every_row_once_in_expectation(spark):
+    uf = workloads.base_alternatives("orders", 0.5)(spark, SF, "orders")
+    assert exact.expected_multiplicity(uf, []).first()["em"] == pytest.approx(workloads.base(spark, SF, "orders").df.count())
