@@ -10,6 +10,9 @@ from statistics import NormalDist
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from ..functions.prob import hash52
+from . import exact
+from .model import UncertainFrame
 from .walk import Prepared, Step, interval, prepare, walks
 
 STATE = ("sx", "sxx", "hits")
@@ -114,3 +117,25 @@ def uniform_estimate(lineage: DataFrame, monomial: Column, key: Column, s: int,
     scale = n.select((F.col("__n") / F.least(F.col("__n"), F.lit(s))).alias("__scale"))
     got = some.groupBy(*by).agg(F.sum(monomial).alias("__sum"), F.count(F.lit(1)).alias("hits"))
     return got.join(F.broadcast(scale)).select(*by, (F.col("__sum") * F.col("__scale")).alias("em_hat"), "hits")
+
+
+def sometimes_exact(branches: list[UncertainFrame], by: list[str], rate: float, seed: int = 1) -> DataFrame:
+    """A union whose branches without repeated tables are exact and whose others are estimated from lineage rows that are kept with
+    chance ``rate`` by a hash of their variables: (by, em_hat, se, hits), where se is 0 for answers of exact branches only.
+    Rows are dropped before the aggregate, and only answers meet. Answers of which no row is kept are absent."""
+    if not 0 < rate <= 1:
+        raise ValueError("rate must be over 0 and at most 1")
+    parts = []
+    for i, uf in enumerate(branches):
+        if exact.is_multilinear(uf):
+            parts.append(exact.expected_multiplicity(uf, by).select(*by, F.col("em").alias("x"), F.lit(0.0).alias("var"), F.lit(0).cast("long").alias("hits")))
+            continue
+        # A null variable of a padded branch must not look like another row's text.
+        names = [F.coalesce(F.col(b.v).cast("string"), F.lit("\\N")) for b in uf.lineage]
+        kept = uf.df.where(hash52(F.concat_ws(":", F.lit(f"{seed}:{i}"), *names)) < F.lit(int(rate * (1 << 52))))
+        x = uf.monomial() / F.lit(float(rate))
+        parts.append(kept.groupBy(*by).agg(F.sum(x).alias("x"), F.sum(x * x * (1 - rate)).alias("var"), F.count(F.lit(1)).alias("hits")))
+    every = parts[0]
+    for p in parts[1:]:
+        every = every.unionByName(p)
+    return every.groupBy(*by).agg(F.sum("x").alias("em_hat"), F.sqrt(F.sum("var")).alias("se"), F.sum("hits").alias("hits"))

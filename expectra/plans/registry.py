@@ -6,7 +6,7 @@ from functools import partial
 
 from ..operators import bundles, exact
 from ..sources.tables import KEYS
-from . import more, walked
+from . import more, texts, walked
 from . import workloads as W
 
 
@@ -79,6 +79,7 @@ _e = (
     f"e as (select u, w, {_v('u || chr(124) || w', 'edge')} x, {_v('u')} p, {_v('w')} q from (select distinct least(k, n) u, greatest(k, n) w from raw where n is not null)) "
 )
 SQL["graph_chain_k1"] = _e + "select sum(x * p * q) as em from e"
-QUERIES |= more.QUERIES | walked.QUERIES
+QUERIES |= more.QUERIES | walked.QUERIES | texts.QUERIES
 SQL |= more.sql(SQL, _p, _v)
 SQL |= walked.sql(SQL, _p, _v, _C)
+SQL |= texts.sql(SQL, _p)

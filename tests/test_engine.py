@@ -256,3 +256,50 @@ def test_eager_tree_refuses_what_is_no_tree(spark):
 def test_alternatives_keep_every_row_once_in_expectation(spark):
     uf = workloads.base_alternatives("orders", 0.5)(spark, SF, "orders")
     assert exact.expected_multiplicity(uf, []).first()["em"] == pytest.approx(workloads.base(spark, SF, "orders").df.count())
+
+
+def test_sql_text_repeats_frames_and_refuses_the_rest(spark):
+    from expectra.operators.model import UnsupportedQueryError
+    from expectra.plans import texts
+    from expectra.sources.sqltext import expected_sql, from_sql
+
+    names = texts.tables(spark, SF)
+    for bad in (
+        "select distinct c_custkey from customer", "select count(*) from customer", "select c_nationkey, max(c_custkey) from customer group by 1",
+        "select c_custkey from customer left join orders on c_custkey = o_custkey", "select c_custkey from customer where c_custkey in (select o_custkey from orders)",
+        "select c_custkey from customer except all select o_custkey from orders", "select c_custkey from customer union select o_custkey from orders",
+        "select c_custkey from customer limit 3", "select explode(array(1, 2)) from customer", "select row_number() over (order by c_custkey) from customer",
+        "with c as (select * from customer) select c_custkey from c",
+    ):
+        with pytest.raises(UnsupportedQueryError):
+            from_sql(spark, bad, names)
+    with pytest.raises(ValueError, match="no table"):
+        from_sql(spark, "select x from absent", names)
+    with pytest.raises(ValueError, match="as many columns"):
+        from_sql(spark, "select c_custkey from customer union all select o_custkey, o_orderkey from orders", names)
+    # The same table twice under one alias in two branches: two uses, one relation.
+    twice = from_sql(spark, "select n_name from nation union all select n.n_name from nation n, nation m where n.n_nationkey = m.n_nationkey", names)
+    assert sorted(b.relation for b in twice.lineage) == ["nation"] * 3
+    single = {r["n_name"]: r["em"] for r in expected_sql(spark, "select n_name from nation", names).collect()}
+    assert {r["n_name"]: r["em"] for r in exact.expected_multiplicity(twice, ["n_name"]).collect()} == {k: 2 * v for k, v in single.items()}
+    # A table given as a DataFrame is certain and adds no lineage; a nested query keeps its alias.
+    certain = names | {"region": spark.read.parquet(f"{SF}/region.parquet")}
+    uf = from_sql(spark, "select x.n_name, r_name from (select * from nation where n_nationkey > 2) x join region on x.n_regionkey = r_regionkey", certain)
+    assert [b.relation for b in uf.lineage] == ["nation"] and uf.columns == ["n_name", "r_name"] and uf.df.count() == 22
+
+
+def test_sometimes_exact_is_exact_where_nothing_repeats_and_unbiased_elsewhere(spark):
+    single = workloads.base(spark, SF, "orders").project(F.col("o_custkey").alias("c1"))
+    pairs = workloads.self_join(spark, SF).project("c1")
+    want = exact.expected_by_union([single, pairs], ["c1"])
+    whole = anytime.sometimes_exact([single, pairs], ["c1"], 1.0)
+    gap = whole.join(want, "c1").agg(F.count(F.lit(1)).alias("n"), F.max(F.abs(F.col("em") - F.col("em_hat"))).alias("d"), F.max("se").alias("se")).first()
+    assert gap["n"] == want.count() and gap["d"] < 1e-9 and gap["se"] == 0
+    only = anytime.sometimes_exact([single], ["c1"], 0.1)
+    assert only.where("se > 0 or hits > 0").isEmpty() and only.count() == single.df.select("c1").distinct().count()
+    truth = want.agg(F.sum("em")).first()[0]
+    for seed in (1, 2, 3):
+        got = anytime.sometimes_exact([single, pairs], ["c1"], 0.25, seed).agg(F.sum("em_hat"), F.sqrt(F.sum(F.col("se") ** 2))).first()
+        assert abs(got[0] - truth) < 4 * got[1]
+    with pytest.raises(ValueError):
+        anytime.sometimes_exact([single], ["c1"], 0.0)
