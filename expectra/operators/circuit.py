@@ -146,7 +146,23 @@ def _picker(node: Node) -> tuple[DataFrame, DataFrame]:
     return groups.select("g", "grp", "n", upto(["g"], "grp").alias("hi")), inside
 
 
-def _draw(node: Node, tokens: DataFrame, seed: int) -> DataFrame:
+def _pick_by_alias(node: Node, tokens: DataFrame, seed: int) -> DataFrame:
+    """(sample_id, path, child) that a sum node's tokens take: a group by its running weight, of which a gate has few, then one
+    equality join with the group's alias table, whatever the number of children."""
+    sizes = grouped_children(node).groupBy("g", "grp").agg(F.sum("n").alias("n"), F.count(F.lit(1)).alias("slots"))
+    gate = Window.partitionBy("g")
+    hi = F.sum("n").over(gate.orderBy("grp").rowsBetween(Window.unboundedPreceding, 0))
+    groups = sizes.select("g", "grp", "n", "slots", hi.alias("hi"), F.sum("n").over(gate).alias("total"))
+    part = lambda what: hash52(F.concat_ws(":", F.lit(str(seed)), F.lit(what), F.col("sample_id").cast("string"), "path", "g")) / F.lit(float(1 << 52))
+    aimed = tokens.select("sample_id", "path", "g", part("group").alias("u"), part("slot").alias("w"))
+    at = F.floor(F.col("u") * F.col("total"))
+    first = groups.join(aimed, "g").where((at < F.col("hi")) & (at >= F.col("hi") - F.col("n")))
+    first = first.select("g", "grp", "sample_id", "path", (F.col("w") * F.col("slots")).alias("w")).withColumn("slot", F.floor("w").cast("int"))
+    met = alias_table(node).join(first, ["g", "grp", "slot"])
+    return met.select("sample_id", "path", F.when(F.col("w") - F.col("slot") < F.col("threshold"), F.col("child")).otherwise(F.col("other")).alias("child"))
+
+
+def _draw(node: Node, tokens: DataFrame, seed: int, picker: str) -> DataFrame:
     """(sample_id, v, p) under tokens (sample_id, path, g). There are answers x draws of them, so they are joined, not broadcast
     by hint; Spark broadcasts the smaller side where its size allows."""
     if node.kind == "leaf":
@@ -154,13 +170,16 @@ def _draw(node: Node, tokens: DataFrame, seed: int) -> DataFrame:
     if node.kind == "union":
         def mine(n, met):
             own = tokens.join(n.df.select("g").distinct(), "g", "left_semi")
-            return _draw(n, own.join(met, "g", "left_anti") if met else own, seed)
+            return _draw(n, own.join(met, "g", "left_anti") if met else own, seed, picker)
 
         return _per_branch(node, mine)
     if node.kind == "product":
         got = node.wires.join(tokens, "g")
-        sides = [_draw(n, got.select("sample_id", F.concat("path", F.lit(d)).alias("path"), F.col(s).alias("g")), seed) for n, s, d in zip(node.below, ("left", "right"), "lr")]
+        sides = [_draw(n, got.select("sample_id", F.concat("path", F.lit(d)).alias("path"), F.col(s).alias("g")), seed, picker) for n, s, d in zip(node.below, ("left", "right"), "lr")]
         return sides[0].unionByName(sides[1])
+    if picker == "alias":
+        taken = _pick_by_alias(node, tokens, seed)
+        return _draw(node.below[0], taken.select("sample_id", F.concat("path", F.lit("s")).alias("path"), F.col("child").alias("g")), seed, picker)
     groups, inside = _picker(node)
     total = weigh(node).withColumnRenamed("n", "total")
     u = hash52(F.concat_ws(":", F.lit(str(seed)), F.col("sample_id").cast("string"), "path", "g")) / F.lit(float(1 << 52))
@@ -168,24 +187,27 @@ def _draw(node: Node, tokens: DataFrame, seed: int) -> DataFrame:
     hit = lambda t: (F.col("at") < F.col("hi")) & (F.col("at") >= F.col("hi") - F.col("n"))  # noqa: E731,ARG005
     first = groups.join(aimed, "g").where(hit("g")).select("g", "grp", "sample_id", "path", (F.col("at") - F.col("hi") + F.col("n")).alias("at"))
     then = inside.join(first, ["g", "grp"]).where(hit("grp"))
-    return _draw(node.below[0], then.select("sample_id", F.concat("path", F.lit("s")).alias("path"), F.col("child").alias("g")), seed)
+    return _draw(node.below[0], then.select("sample_id", F.concat("path", F.lit("s")).alias("path"), F.col("child").alias("g")), seed, picker)
 
 
-def draw(node: Node, s: int, seed: int) -> DataFrame:
-    """(g, sample_id, monomial, n): ``s`` independent uniform monomials of every answer, n being its monomial count."""
+def draw(node: Node, s: int, seed: int, picker: str = "running") -> DataFrame:
+    """(g, sample_id, monomial, n): ``s`` independent uniform monomials of every answer, n being its monomial count. A sum's child is
+    picked by ``running`` weights or by ``alias`` tables."""
+    if picker not in ("running", "alias"):
+        raise ValueError("picker is running or alias")
     if s > MAX_BATCH:
         raise ValueError(f"at most {MAX_BATCH} draws a batch")
     sinks = weigh(node).join(node.df.select("g").distinct(), "g", "left_semi")
     tokens = sinks.select("g").crossJoin(F.broadcast(sinks.sparkSession.range(s))).select(F.concat_ws("#", "g", F.col("id").cast("string")).alias("sample_id"), F.lit("").alias("path"), "g")
-    got = _draw(node, tokens, seed).groupBy("sample_id").agg(F.collect_list(F.struct("v", "p")).alias("monomial"))
+    got = _draw(node, tokens, seed, picker).groupBy("sample_id").agg(F.collect_list(F.struct("v", "p")).alias("monomial"))
     return got.withColumn("g", F.split("sample_id", "#")[0]).join(sinks, "g")
 
 
-def sampled(node: Node, s: int, seed: int) -> DataFrame:
+def sampled(node: Node, s: int, seed: int, picker: str = "running") -> DataFrame:
     """Answers with the mean over uniform draws, times the monomial count."""
     by = [c for c in node.df.columns if c not in ("g", "__p")]
     x = monomial_expectation(F.col("monomial")) * F.col("n")
-    est = draw(node, s, seed).groupBy("g").agg((F.sum(x) / s).alias("em_hat"), (F.stddev_samp(x) / s**0.5).alias("se"))
+    est = draw(node, s, seed, picker).groupBy("g").agg((F.sum(x) / s).alias("em_hat"), (F.stddev_samp(x) / s**0.5).alias("se"))
     return node.df.join(est, "g").select(*by, "em_hat", "se")
 
 

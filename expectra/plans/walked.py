@@ -150,7 +150,9 @@ QUERIES |= {
     "em_cube_t9": lambda s, d: exact.expected_rollup(year_text(W.t9(s, d)), ["n_name", "o_year"], "cube"),
     "em_sets_t9": lambda s, d: exact.expected_rollup(year_text(W.t9(s, d)), ["n_name", "o_year"], "sets", [["n_name"], ["o_year"]]),
     "em_having_t9": lambda s, d: exact.expected_multiplicity(W.t9(s, d), ["n_name", "o_year"]).where("em >= 0.5"),
-    "naive_join_col": naive_join, "uniform_flat_u2": uniform_u2, "alias_table_check": alias_check, "circuit_binary_union": binary_gates,
+    "naive_join_col": naive_join, "uniform_flat_u2": uniform_u2, "alias_table_check": alias_check,
+    "circuit_alias_draws_union": lambda s, d: circuit.sampled(more.union_circuit(s, d), 64, 3, "alias").select("nationkey", *[F.round(c, 6).alias(c) for c in ("em_hat", "se")]),
+    "circuit_binary_union": binary_gates,
     "em_matches": matches, "stream_sliding": sliding, "stream_sessions": sessions, "stream_pairs": pairs_within,
     "cumulant4_orders": lambda s, d: moments.power_of_key(W.base(s, d, "orders"), ["o_custkey"], 4).select("o_custkey", F.round("em", 6).alias("em")),
     "t_det_u1": lambda s, d: measures.deterministic_cost([W.base(s, d, t) for t in ("customer", "orders", "lineitem")], W.u1(s, d)),
@@ -319,4 +321,8 @@ def sql(known: dict[str, str], p, graph, cases) -> dict[str, str]:
     kids = f"select nationkey, {gate} as g, k, x, row_number() over (partition by nationkey order by {h('k')} % {circuit.GROUPS}, k) - 1 as at, count(*) over (partition by nationkey) as n from (select c_nationkey as nationkey, 'customer:' || c_custkey as k, {p('customer')} as x from customer union all select s_nationkey, 'supplier:' || s_suppkey, {p('supplier')} from supplier)"
     drawn = f"select a.nationkey, a.x * a.n as x from ({kids}) a, (select range as i from range(64)) where a.at = floor({h(chr(39) + '3:' + chr(39) + ' || a.g || ' + chr(39) + '#' + chr(39) + ' || i || ' + chr(39) + '::' + chr(39) + ' || a.g')} / {float(1 << 52)!r}::double * a.n)"
     out["circuit_draws_union"] = f"select nationkey, round(sum(x) / 64, 6) as em_hat, round(stddev_samp(x) / 8, 6) as se from ({drawn}) group by 1"
+    # All children of these gates weigh the same, so each slot of an alias table keeps its own child; a gate has one group here.
+    listed = kids.replace(f"order by {h('k')} % {circuit.GROUPS}, k", "order by k")
+    drawn = f"select a.nationkey, a.x * a.n as x from ({listed}) a, (select range as i from range(64)) where a.at = floor({h("'3:slot:' || a.g || '#' || i || '::' || a.g")} / {float(1 << 52)!r}::double * a.n)"
+    out["circuit_alias_draws_union"] = f"select nationkey, round(sum(x) / 64, 6) as em_hat, round(stddev_samp(x) / 8, 6) as se from ({drawn}) group by 1"
     return out

@@ -51,6 +51,22 @@ def test_circuit_draws_cover_the_truth(spark):
     assert all(abs(r["em_hat"] - truth[r["nationkey"]]) <= 5 * r["se"] + 1e-9 for r in got)
 
 
+def test_alias_draws_follow_uneven_weights_and_lose_none(spark):
+    rows = spark.range(10).selectExpr("id", "case when id = 0 then 'one' else 'nine' end as t", "0.5D as q")
+    top = circuit.project(circuit.project(circuit.leaf(annotate(rows, "t", ["id"], mode="column", column="q")), ["t"]), [])
+    for picker in ("running", "alias"):
+        got = [x["v"] for r in circuit.draw(top, 2000, 1, picker).collect() for x in r["monomial"]]
+        assert len(got) == 2000 and len(set(got)) == 10 and all(130 < got.count(v) < 270 for v in set(got))
+    # Children in several alias tables: a gate of 10,000.
+    many = spark.range(10_000).selectExpr("id", "0.5D as q")
+    wide = circuit.project(circuit.leaf(annotate(many, "m", ["id"], mode="column", column="q")), [])
+    got = circuit.draw(wide, 300, 2, "alias").collect()
+    assert len(got) == 300 and all(len(r["monomial"]) == 1 and r["n"] == 10_000 for r in got)
+    assert len({r["monomial"][0]["v"] for r in got}) > 280
+    with pytest.raises(ValueError):
+        circuit.draw(top, 1, 1, "other")
+
+
 def test_polynomial_of_a_square(spark):
     uf = annotate(spark.createDataFrame([(1, 0.5)], "a int, q double"), "r", ["a"], alias="x", mode="column", column="q")
     other = annotate(spark.createDataFrame([(1, 0.5)], "b int, q2 double"), "r", ["b"], alias="y", mode="column", column="q2")
