@@ -1,5 +1,7 @@
 """Circuits, polynomials, moments, graphs and streams against worked examples and brute force."""
 
+import hashlib
+
 import pytest
 from pyspark.sql import functions as F
 
@@ -67,6 +69,41 @@ def test_alias_draws_follow_uneven_weights_and_lose_none(spark):
         circuit.draw(top, 1, 1, "other")
 
 
+def test_alias_slots_are_numbered_through_all_groups_of_a_gate(spark):
+    rows = spark.range(10_000).selectExpr("id", "0.5D as q")
+    wide = circuit.project(circuit.leaf(annotate(rows, "m", ["id"], mode="column", column="q")), [])
+    kids = circuit.grouped_children(wide).collect()
+    groups = {}
+    for r in kids:
+        groups.setdefault(r["grp"], []).append(r["child"])
+    runs = [sorted(groups[k]) for k in sorted(groups)]
+    assert len(runs) > 1 and sum(runs, []) == sorted(f"m:{i}" for i in range(10_000))
+    got = circuit.draw(wide, 50, 3, "alias").collect()
+    g = got[0]["g"]
+    for r in got:
+        i = r["sample_id"].split("#")[1]
+        u = int(hashlib.md5(f"3:slot:{g}#{i}::{g}".encode()).hexdigest()[:13], 16) / float(1 << 52)
+        assert r["monomial"][0]["v"] == sum(runs, [])[int(u * 10_000)]
+
+
+def test_groups_of_uneven_weight_are_drawn_by_their_weight(spark):
+    """20,000 children in several groups, of which the last tenth in their order has ten times the weight."""
+    rows = spark.range(38_000).selectExpr("id", "cast(case when id < 18000 then id else 18000 + (id - 18000) div 10 end as string) as t", "0.5D as q").selectExpr("id", "case when id < 18000 then 'a' || t else 'b' || t end as t", "q")
+    inner = circuit.project(circuit.leaf(annotate(rows, "m", ["id"], mode="column", column="q")), ["t"])
+    top = circuit.project(inner, [])
+    table = circuit.alias_groups(top).collect()
+    total = sum(r["slots"] for r in table)
+    share = dict.fromkeys([r["grp"] for r in table], 0.0)
+    for r in table:
+        share[r["grp"]] += r["slots"] / total * r["keep"]
+        share[r["lender"]] += r["slots"] / total * (1 - r["keep"])
+    want = {r["grp"]: r["n"] / 38_000 for r in circuit.grouped_children(top).groupBy("grp").agg(F.sum("n").alias("n")).collect()}
+    assert len(want) > 1 and all(abs(share[k] - want[k]) < 1e-12 for k in want)
+    got = circuit.draw(top, 2000, 4, "alias").collect()
+    heavy = sum(int(r["monomial"][0]["v"].split(":")[1]) >= 18_000 for r in got)
+    assert len(got) == 2000 and 940 < heavy < 1165
+
+
 def test_polynomial_of_a_square(spark):
     uf = annotate(spark.createDataFrame([(1, 0.5)], "a int, q double"), "r", ["a"], alias="x", mode="column", column="q")
     other = annotate(spark.createDataFrame([(1, 0.5)], "b int, q2 double"), "r", ["b"], alias="y", mode="column", column="q2")
