@@ -104,6 +104,21 @@ def test_groups_of_uneven_weight_are_drawn_by_their_weight(spark):
     assert len(got) == 2000 and 940 < heavy < 1165
 
 
+def test_shares_of_alias_tables_are_compared_where_they_are_built(spark):
+    """Before, a product's weights were joined and the children shuffled for each of them."""
+    node = more.selfjoin_circuit(spark, SF)
+    assert circuit.alias_differences(node).first() == (spark.read.parquet(f"{SF}/orders.parquet").groupBy("o_custkey").count().selectExpr("sum(count * count)").first()[0], 0.0)
+    plan = circuit.alias_differences(node)._jdf.queryExecution().optimizedPlan().toString()
+    assert plan.count("Join Inner") == 2 and plan.count("Repartition") == 1
+    rows = spark.range(10_000).selectExpr("id", "floor(sqrt(id)) as t", "0.5D as q")
+    top = circuit.project(circuit.project(circuit.leaf(annotate(rows, "m", ["id"], mode="column", column="q")), ["t"]), [])
+    table = circuit.alias_table(top)
+    shares = {r["child"]: r["share"] for r in circuit.alias_shares(table).collect()}
+    off = max(abs(shares[r["child"]] - r["n"] / 10_000) for r in circuit.grouped_children(top).collect())
+    got = circuit.alias_differences(top).first()
+    assert got["children"] == 100 == len(shares) and table.where("threshold < 1").count() and off < 1e-12 and got["largest_difference"] < 1e-12
+
+
 def test_polynomial_of_a_square(spark):
     uf = annotate(spark.createDataFrame([(1, 0.5)], "a int, q double"), "r", ["a"], alias="x", mode="column", column="q")
     other = annotate(spark.createDataFrame([(1, 0.5)], "b int, q2 double"), "r", ["b"], alias="y", mode="column", column="q2")
