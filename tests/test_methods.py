@@ -1,6 +1,7 @@
 """Circuits, polynomials, moments, graphs and streams against worked examples and brute force."""
 
 import hashlib
+import math
 
 import pytest
 from pyspark.sql import functions as F
@@ -119,6 +120,18 @@ def test_shares_of_alias_tables_are_compared_where_they_are_built(spark):
     assert got["children"] == 100 == len(shares) and table.where("threshold < 1").count() and off < 1e-12 and got["largest_difference"] < 1e-12
 
 
+def test_matches_in_many_blocks_by_brute_force(spark, tmp_path):
+    """Before, ``match_edges`` had no blocks and compared pair by pair in an interpreted expression."""
+    vectors = {i: [math.sin((i + 1) * k + i // 7) for k in range(1, 9)] for i in range(60)} | {60: [0.0] * 8, 61: [1.0] * 4, 62: None}
+    spark.createDataFrame([(i, x, i % 2) for i, x in vectors.items()], "vec_id long, embedding array<float>, label int").write.parquet(f"{tmp_path}/embeddings.parquet")
+    got = {(r["u"], r["w"], r["label"]): r["__p_match"] for r in hardness.match_edges(spark, str(tmp_path), 0.3, block=7).df.collect()}
+    rows = {r["vec_id"]: r["embedding"] for r in spark.read.parquet(f"{tmp_path}/embeddings.parquet").collect()}
+    dot = lambda a, b: sum(p * q for p, q in zip(a, b))
+    cosine = {(u, w, u % 2): dot(rows[u], rows[w]) / (dot(rows[u], rows[u]) * dot(rows[w], rows[w])) ** 0.5 for u in range(60) for w in range(u + 2, 60, 2)}
+    want = {k: min(1.0, c) for k, c in cosine.items() if c >= 0.3}
+    assert got.keys() == want.keys() and len(want) > 50 and all(abs(got[k] - want[k]) < 1e-12 for k in want)
+
+
 def test_polynomial_of_a_square(spark):
     uf = annotate(spark.createDataFrame([(1, 0.5)], "a int, q double"), "r", ["a"], alias="x", mode="column", column="q")
     other = annotate(spark.createDataFrame([(1, 0.5)], "b int, q2 double"), "r", ["b"], alias="y", mode="column", column="q2")
