@@ -132,6 +132,20 @@ def test_matches_in_many_blocks_by_brute_force(spark, tmp_path):
     assert got.keys() == want.keys() and len(want) > 50 and all(abs(got[k] - want[k]) < 1e-12 for k in want)
 
 
+def test_triangles_in_many_blocks_by_brute_force(spark):
+    """Before, ``triangles`` had no blocks and every path of two edges was shuffled."""
+    pairs = sorted({(i * 7 % 41, (i * i + i // 5) % 41) for i in range(700)})
+    rows = [p for p in pairs if p[0] != p[1]] + pairs[:9]  # both directions, some edges twice
+    times = {}
+    for p in rows:
+        times[p] = times.get(p, 0) + 1
+    want = sum(m * n * times.get((u, w), 0) for (u, v), m in times.items() for (x, w), n in times.items() if x == v)
+    edges = spark.createDataFrame(rows, "u int, w int")
+    for most in (60, 500, 6_000_000):
+        assert hardness.triangles(edges, most).first()[0] == want > 100
+    assert hardness.triangles(edges.where("u < 0")).first()[0] == 0
+
+
 def test_polynomial_of_a_square(spark):
     uf = annotate(spark.createDataFrame([(1, 0.5)], "a int, q double"), "r", ["a"], alias="x", mode="column", column="q")
     other = annotate(spark.createDataFrame([(1, 0.5)], "b int, q2 double"), "r", ["b"], alias="y", mode="column", column="q2")
