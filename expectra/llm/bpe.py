@@ -33,6 +33,8 @@ from . import common
 #: The byte-level pre-tokenizer's pattern.
 PIECES = regex.compile(r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+")
 UNITS = re.compile(r"[ \n]*[^ \n]+|[ \n]+")
+#: Units of a generation and pairs of tokens that a worker remembers at most (two generations of units).
+UNITS_KEPT, PAIRS = 150_000, 1 << 18
 #: White space of either notion (the regex library's or Python's) other than blank and newline.
 OTHER_SPACE = re.compile(r"[^\S \n]")
 
@@ -96,14 +98,14 @@ class Encoder:
                 if (j := usable.get(t[:n])) is not None:
                     self.shorter[i] = j
                     break
-        self.known: dict[tuple[int, int], bool] = {}
+        self.known: dict[int, bool] = {}  # by a * size + b
 
     def compatible(self, a: int, b: int) -> bool:
         """Do tokens a and b stay apart when their joint bytes are merged in rank order?"""
-        if (seen := self.known.get((a, b))) is None:
-            if len(self.known) > 1 << 20:
+        if (seen := self.known.get(key := a * self.v.size + b)) is None:
+            if len(self.known) >= PAIRS:
                 self.known.clear()
-            seen = self.known[a, b] = self._compatible(a, b)
+            seen = self.known[key] = self._compatible(a, b)
         return seen
 
     def _compatible(self, a: int, b: int) -> bool:
@@ -173,7 +175,8 @@ class _Units(dict):
 
     def __missing__(self, unit: str) -> bytes:
         if len(self) >= self.limit:
-            self.older = dict(self)
+            self.older = {}  # freed before its successor is built
+            self.older.update(self)
             self.clear()
         value = self.older.get(unit)
         if value is None:
@@ -186,7 +189,7 @@ class _Units(dict):
 class BpeCodec:
     """Whole texts to ids and back."""
 
-    def __init__(self, path: str | None = None, remember: int = 300_000):
+    def __init__(self, path: str | None = None, remember: int = UNITS_KEPT):
         self.vocab = Vocabulary(path or default_tokenizer())
         self.encoder = Encoder(self.vocab)
         self.units = _Units(self._split, remember)
@@ -244,8 +247,9 @@ def _run(path, id_col, id_type, with_ids):
     schema = pa.schema(fields + [("ids", pa.list_(pa.int32()))] * with_ids)
 
     def run(batches):
+        common.release()
         c = codec(path)
-        for batch in common.slices(batches, 500):
+        for batch in common.slices(batches, 200):
             n, ids_sha, text_sha, kept = [], [], [], []
             for text in common.as_text(batch.column(1)):
                 raw = c.encode(text)
