@@ -79,3 +79,28 @@ def test_maxent_model_survives_sending():
     w = np.random.default_rng(1).normal(size=(rows, maxent.CLASSES)).astype(np.float16).astype(np.float32)
     got, bias = maxent.unpack(maxent.pack(w, [w[:1]]))
     assert np.array_equal(got, w) and np.array_equal(bias[0], w[:1])
+
+
+def test_maxent_trains_until_its_counts_fit(spark, monkeypatch):
+    """Features that overlap must be updated by what the whole model expects, not by the biases' expectations alone."""
+    texts = [" ".join(f"w{(7 * i * j) % 31} v{i % 5}" for j in range(40)).encode() for i in range(60)]
+    head = maxent.Head({f"w{i}".encode(): i + 1 for i in range(31)})
+    layout, slots = maxent.Layout.of(0, 40), np.zeros(1024)
+    slots[:34] = 2400, 60, 0, *[77] * 31
+    plan = maxent.Decisions(slots)
+    upper = plan.size.reshape(33, 32)
+    assert np.allclose((0.5**upper).sum(1), 1)  # the shares of a node's digits sum to one
+    codes = maxent.encode(texts, head)[0]
+    common.ship(spark)
+    coded = spark.createDataFrame([(bytearray(x),) for x in codes], "codes binary").repartition(3)
+
+    def whole(run):
+        return maxent._sums(coded, run, 2, layout.start(layout.levels) * 32)
+
+    counts, missed = whole(maxent._observe(layout)), []
+    for rounds in (0, 1, 2):
+        monkeypatch.setattr(maxent, "ROUNDS", rounds)
+        w, bias = maxent.fit(coded, layout, plan)
+        expected = whole(maxent._expect(layout, plan, spark.sparkContext.broadcast(maxent.pack(w, bias))))
+        missed.append(maxent.update(layout, plan, w, bias, counts, expected, 0.0))
+    assert missed[0] > 1.1 * missed[1] and missed[1] > missed[2]
