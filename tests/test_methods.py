@@ -319,3 +319,18 @@ def test_stream_of_pairs_and_running_estimate(spark, tmp_path):
     finally:
         q.stop()
     assert spark.table("running").first()["em_hat"] == pytest.approx(walk.estimate(plan, [], 512, 7).first()["em_hat"])
+
+
+def test_capabilities_are_measured_on_orders(spark):
+    """The matrix once stated constants and read no table."""
+    from collections import Counter
+
+    from expectra.plans import registry
+
+    matrix = registry.QUERIES["capabilities"](spark, SF)
+    assert any("orders" in f for f in matrix.inputFiles())
+    sizes = Counter(r[0] for r in spark.read.parquet(f"{SF}/orders.parquet").select("o_custkey").collect())
+    got = {r["evaluator"]: r for r in matrix.collect()}
+    assert got["flat lineage"]["lineage_items"] == sum(n * n for n in sizes.values()) and got["flat lineage"]["exact_answers"] == len(sizes)
+    assert got["possible worlds"]["exact_answers"] == sum(n <= measures.WORLD_ROWS for n in sizes.values())
+    assert got["circuit draws"]["lineage_items"] == 2 * sum(sizes.values()) and got["eager sums"]["exact_answers"] == 0
