@@ -104,3 +104,32 @@ def test_maxent_trains_until_its_counts_fit(spark, monkeypatch):
         expected = whole(maxent._expect(layout, plan, spark.sparkContext.broadcast(maxent.pack(w, bias))))
         missed.append(maxent.update(layout, plan, w, bias, counts, expected, 0.0))
     assert missed[0] > 1.1 * missed[1] and missed[1] > missed[2]
+
+
+def test_maxent_fits_without_whole_tables_of_sums_on_the_driver(spark):
+    import tracemalloc
+
+    layout, slots = maxent.Layout.of(0, 1 << maxent.MOST + 1), np.zeros(1024)
+    slots[:3], slots[3:34] = (0, 60, 0), 77
+    head = maxent.Head({f"w{i}".encode(): i + 1 for i in range(31)})
+    common.ship(spark)
+    codes = maxent.encode([" ".join(f"w{(7 * i * j) % 31} v{i * j}" for j in range(40)).encode() for i in range(60)], head)[0]
+    coded = spark.createDataFrame([(bytearray(x),) for x in codes], "codes binary").repartition(3)
+    tracemalloc.start()
+    try:
+        maxent.fit(coded, layout, maxent.Decisions(slots))
+        peak = tracemalloc.get_traced_memory()[1]
+    finally:
+        tracemalloc.stop()
+    assert layout.bits == maxent.MOST and peak < 4 * layout.start(layout.levels) * maxent.CLASSES  # one table of sums in single precision
+
+
+def test_maxent_counts_words_as_its_sums_of_blocks(spark, monkeypatch):
+    monkeypatch.setattr(maxent, "HELD", 3)
+    got = {r["w"]: r["c"] for r in maxent.count_tokens(_texts(spark, ["B a\tb  Ä", None, "", "a\u00a0a \x0b a"])).collect()}
+    assert got == {"a": 2, "b": 2, "Ä": 1, "a\u00a0a": 1, "\n": 4}
+    sums = np.arange(2 * maxent.BLOCK * 32, dtype="<f4").reshape(-1, 32)
+    kept = maxent.Sums({at * 32: zlib.compress(sums[at : at + maxent.BLOCK].tobytes()) for at in (0, maxent.BLOCK)})
+    for rows in (slice(5, 9), slice(maxent.BLOCK, 2 * maxent.BLOCK)):
+        assert np.array_equal(kept[rows], sums[rows])
+    assert not kept[2 * maxent.BLOCK : 2 * maxent.BLOCK + 7].any() and np.allclose(maxent._digits(kept, 0, 4, maxent.BLOCK // 2) * 4, sums.reshape(4, -1, 32).sum(1, dtype=float))
